@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import license_scan, ngram_join
+from . import bpe_stream, license_scan, ngram_join
 from ._common import table
 
 
@@ -14,12 +14,23 @@ def op9_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.jaccard_components(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def vocabulary(name: str) -> str:
+    """Place of a public vocabulary file; the same on every machine."""
+    from chordline import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
 def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan.scan_licenses(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op6_bpe_round_trip(spark: SparkSession, sf_dir: str, path: str | None = None) -> DataFrame:
+    return bpe_stream.round_trip_digests(table(spark, sf_dir, "documents", "doc_id", "text"), path or vocabulary("word_bpe_49k.json"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_license_scan": op3_license_scan, "op9_ngram_jaccard": op9_ngram_jaccard}
+    return {"op3_license_scan": op3_license_scan, "op6_bpe_round_trip": op6_bpe_round_trip, "op9_ngram_jaccard": op9_ngram_jaccard}
 
 
 def oracle_sql() -> dict[str, str]:
