@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe_stream, license_scan, ngram_join
+from . import bpe_stream, language_id, license_scan, ngram_join, quality_mil
 from ._common import table
 
 
@@ -29,9 +29,17 @@ def op6_bpe_round_trip(spark: SparkSession, sf_dir: str, path: str | None = None
     return bpe_stream.round_trip_digests(table(spark, sf_dir, "documents", "doc_id", "text"), path or vocabulary("word_bpe_49k.json"))
 
 
+def op1_quality_mil(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_mil.score_quality(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "labels", "doc_id", "quality"))
+
+
+def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.predict_languages(table(spark, sf_dir, "documents", "doc_id", "text", "lang"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_license_scan": op3_license_scan, "op6_bpe_round_trip": op6_bpe_round_trip, "op9_ngram_jaccard": op9_ngram_jaccard}
+    return {"op1_quality_mil": op1_quality_mil, "op4_language_id": op4_language_id, "op3_license_scan": op3_license_scan, "op6_bpe_round_trip": op6_bpe_round_trip, "op9_ngram_jaccard": op9_ngram_jaccard}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_license_scan": license_scan.oracle()}
+    return {"op1_quality_mil": op1_quality_mil, "op4_language_id": op4_language_id, "op3_license_scan": license_scan.oracle()}
