@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe_stream, language_id, license_scan, ngram_join, quality_mil
+from . import bpe_stream, embedding_dedup, language_id, license_scan, ngram_join, quality_mil, spot_signatures
 from ._common import table
 
 
@@ -37,9 +37,17 @@ def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.predict_languages(table(spark, sf_dir, "documents", "doc_id", "text", "lang"))
 
 
+def op2_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_dedup.near_duplicates(table(spark, sf_dir, "embeddings", "vec_id", "embedding", "label"))
+
+
+def op5_spot_signatures(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spot_signatures.fingerprint_edits(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_quality_mil": op1_quality_mil, "op4_language_id": op4_language_id, "op3_license_scan": op3_license_scan, "op6_bpe_round_trip": op6_bpe_round_trip, "op9_ngram_jaccard": op9_ngram_jaccard}
+    return {"op1_quality_mil": op1_quality_mil, "op2_embedding_dedup": op2_embedding_dedup, "op5_spot_signatures": op5_spot_signatures, "op4_language_id": op4_language_id, "op3_license_scan": op3_license_scan, "op6_bpe_round_trip": op6_bpe_round_trip, "op9_ngram_jaccard": op9_ngram_jaccard}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_quality_mil": op1_quality_mil, "op4_language_id": op4_language_id, "op3_license_scan": license_scan.oracle()}
+    return {"op1_quality_mil": op1_quality_mil, "op2_embedding_dedup": op2_embedding_dedup, "op5_spot_signatures": op5_spot_signatures, "op4_language_id": op4_language_id, "op3_license_scan": license_scan.oracle()}
