@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe_stream, embedding_dedup, language_id, license_scan, ngram_join, quality_mil, spot_signatures
+from . import bpe_stream, embedding_dedup, language_id, license_scan, lm_score, ngram_join, quality_mil, spot_signatures
 from ._common import table
 
 
@@ -45,8 +45,12 @@ def op5_spot_signatures(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spot_signatures.fingerprint_edits(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op8_lm_score(spark: SparkSession, sf_dir: str, path: str | None = None) -> DataFrame:
+    return lm_score.score_texts(table(spark, sf_dir, "documents", "doc_id", "text"), path or vocabulary("byte_bpe_50k.tiktoken"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_quality_mil": op1_quality_mil, "op2_embedding_dedup": op2_embedding_dedup, "op5_spot_signatures": op5_spot_signatures, "op4_language_id": op4_language_id, "op3_license_scan": op3_license_scan, "op6_bpe_round_trip": op6_bpe_round_trip, "op9_ngram_jaccard": op9_ngram_jaccard}
+    return {"op1_quality_mil": op1_quality_mil, "op2_embedding_dedup": op2_embedding_dedup, "op5_spot_signatures": op5_spot_signatures, "op4_language_id": op4_language_id, "op3_license_scan": op3_license_scan, "op6_bpe_round_trip": op6_bpe_round_trip, "op8_lm_score": op8_lm_score, "op9_ngram_jaccard": op9_ngram_jaccard}
 
 
 def oracle_sql() -> dict[str, str]:
