@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe_stream, embedding_dedup, language_id, license_scan, lm_score, ngram_join, quality_mil, spot_signatures
+from . import best_fit_packing, bpe_stream, chat_format, embedding_dedup, language_id, license_scan, lm_score, ngram_join, quality_mil, spot_signatures
 from ._common import table
 
 
@@ -49,8 +49,27 @@ def op8_lm_score(spark: SparkSession, sf_dir: str, path: str | None = None) -> D
     return lm_score.score_texts(table(spark, sf_dir, "documents", "doc_id", "text"), path or vocabulary("byte_bpe_50k.tiktoken"))
 
 
+def op7_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat_format.format_chat(table(spark, sf_dir, "conversations", "conv_id", "turn", "role", "text"))
+
+
+def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return best_fit_packing.pack(table(spark, sf_dir, "documents", "doc_id", "text", "source"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_quality_mil": op1_quality_mil, "op2_embedding_dedup": op2_embedding_dedup, "op5_spot_signatures": op5_spot_signatures, "op4_language_id": op4_language_id, "op3_license_scan": op3_license_scan, "op6_bpe_round_trip": op6_bpe_round_trip, "op8_lm_score": op8_lm_score, "op9_ngram_jaccard": op9_ngram_jaccard}
+    return {
+        "op1_quality_mil": op1_quality_mil,
+        "op2_embedding_dedup": op2_embedding_dedup,
+        "op3_license_scan": op3_license_scan,
+        "op4_language_id": op4_language_id,
+        "op5_spot_signatures": op5_spot_signatures,
+        "op6_bpe_round_trip": op6_bpe_round_trip,
+        "op7_chat_format": op7_chat_format,
+        "op8_lm_score": op8_lm_score,
+        "op9_ngram_jaccard": op9_ngram_jaccard,
+        "op10_best_fit_packing": op10_best_fit_packing,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
