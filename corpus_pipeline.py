@@ -1,10 +1,66 @@
-"""Corpus pipeline: language ID, quality, near-duplicates, packing."""
+"""Corpus pipeline over documents: language ID, quality, near-duplicates, packing.
+
+Each stage takes (spark, docs, sf_dir) and works on all rows that the stage
+before it kept; every stage's rows are written as Parquet and read again. All
+stages but the last return the columns of documents.
+"""
 
 from __future__ import annotations
 
-STAGES: list = []
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from chordline.llm import best_fit_packing, language_id, ngram_join, quality_mil
+from chordline.llm._common import remainder, staged, table
+
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+#: A document is rejected when no language reaches this mean probability, or when its text has no letter.
+LEAST_LANGUAGE = 0.3
+
+
+def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drop documents without a recognised language."""
+    net = language_id.learn(docs.where(remainder(F.col("doc_id"), 5) != 0).select("doc_id", "text", "lang"))
+    if net is None:
+        return docs.select(*COLUMNS).where(F.col("text").rlike(r"\p{L}"))
+    named = language_id.identify(docs.select(*COLUMNS), net, *COLUMNS[1:])
+    return named.where((F.col("lang_pred") != language_id.UNKNOWN) & (F.col("score") >= LEAST_LANGUAGE)).select(*COLUMNS)
+
+
+def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drop documents that the quality classifier scores below its threshold."""
+    labels = table(spark, sf_dir, "labels", "doc_id", "quality")
+    net = quality_mil.learn(docs.where(remainder(F.col("doc_id"), 5) != 0).select("doc_id", "text"), labels)
+    scored = quality_mil.score(docs.select(*COLUMNS), net, *COLUMNS[1:])
+    return scored.where(F.col("score") >= quality_mil.KEEP_AT).select(*COLUMNS)
+
+
+def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Keep the document with the smallest doc_id of every near-duplicate group."""
+    docs = docs.select(*COLUMNS)
+    groups = ngram_join.jaccard_components(docs.select("doc_id", "text"))
+    gone = groups.where("doc_id <> component_id").select("doc_id").distinct()
+    return docs.join(gone, "doc_id", "left_anti").select(*COLUMNS)
+
+
+def pack_bins(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Place every kept token in a bin."""
+    return best_fit_packing.pack(docs.select("doc_id", "text", "source"))
+
+
+STAGES = [
+    ("language_id", keep_languages),
+    ("quality_classifier", keep_quality),
+    ("ngram_jaccard_join", keep_one_of_each_group),
+    ("best_fit_packing", pack_bins),
+]
+
+#: Trained stages have no SQL form; tests compare the run with brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", *COLUMNS)
+    for name, stage in STAGES:
+        docs = staged(stage(spark, docs, sf_dir), f"stage-{name}")
+    return docs
