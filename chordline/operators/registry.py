@@ -5,11 +5,371 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..functions import expressions as X
+from ..functions import kernel as K
+from ..params import SMALL, TINY, IndexParams
+from ..sources import series as S
+from ..sources import tables as T
+from ..streaming import chunks as C
+from . import index as I
+from . import measures as M
+from . import relational as R
+from . import search as Q
+from .sql_twins import EPS, JITTER, MEAN_WIDTH, N_PARTS, N_QUERIES, Q_LEN, curve_rows, twins
+from .sql_twins import K as TOP
+
+W = SMALL.window
+
+
+class Walks:
+    """The supplier walks of one scale with index and queries, each part built where it is asked for."""
+
+    def __init__(self, spark: SparkSession, sf_dir: str, params: IndexParams = SMALL):
+        self.spark, self.sf_dir, self.p = spark, sf_dir, params
+
+    @property
+    def readings(self) -> DataFrame:
+        return S.walk_by_supplier(self.spark, self.sf_dir)
+
+    @property
+    def series(self) -> DataFrame:
+        return S.gather(self.readings)
+
+    @property
+    def local(self) -> DataFrame:
+        return I.build_local(self.series, self.p, N_PARTS, by_number=True)
+
+    @property
+    def glob(self) -> DataFrame:
+        return I.build_global(self.local)
+
+    @property
+    def queries(self) -> DataFrame:
+        return Q.pick_queries(self.series, N_QUERIES, Q_LEN, JITTER)
+
+    @property
+    def lengths(self) -> DataFrame:
+        return self.queries.select("query_id", F.size("q").alias("q_len"))
+
+    @property
+    def keys(self) -> DataFrame:
+        return Q.hash_queries(self.queries, self.p)
+
+    @property
+    def signed(self) -> DataFrame:
+        return I.sketched(I.chunk_disjoint(self.series, self.p.window), self.p)
+
+    def candidates(self, min_hits: int = 1, strategy: str = "auto") -> DataFrame:
+        return Q.fitting(Q.probe_local(self.local, self.keys, self.lengths, self.p, min_hits, strategy), self.series)
+
+    def distances(self) -> DataFrame:
+        return Q.verify(self.candidates(), self.series, self.queries)
+
+    def approx(self, k: int = TOP) -> DataFrame:
+        return Q.knn(self.series, self.local, self.queries, self.p, k, self.glob)
+
+    def exact(self, k: int = TOP) -> DataFrame:
+        return Q.exact_knn(self.series, self.queries, k)
+
+    @property
+    def means(self) -> DataFrame:
+        return Q.build_mean_index(self.series, W, MEAN_WIDTH)
+
+
+def _text(array, sep: str = ","):
+    return F.array_join(F.transform(array, lambda x: x.cast("string")), sep)
+
+
+def _pair(df: DataFrame, *cols: str) -> DataFrame:
+    """First and second window of each series side by side."""
+    a = df.where("chunk_no = 0").select("series_id", *[F.col(c).alias(c + "_a") for c in cols])
+    b = df.where("chunk_no = 1").select("series_id", *[F.col(c).alias(c + "_b") for c in cols])
+    return a.join(b, "series_id")
+
+
+def _grams(w: Walks) -> DataFrame:
+    return w.signed.select("series_id", "chunk_no", F.explode("codes").alias("gram")).groupBy("series_id", "chunk_no", "gram").agg(F.count("*").alias("weight"))
+
+
+def _tiny(w: Walks) -> DataFrame:
+    return X.hold(I.sketched(I.chunk_disjoint(w.series, TINY.window), TINY), "dense", X.densify_expr(F.col("codes"), TINY))
+
+
+def _filtered(w: Walks) -> DataFrame:
+    nation = T.read_table(w.spark, w.sf_dir, "nation", "n_nationkey", "n_regionkey").where(F.col("n_regionkey").isin(0, 1))
+    supplier = T.read_table(w.spark, w.sf_dir, "supplier", "s_suppkey", "s_nationkey")
+    kept = supplier.join(F.broadcast(nation), F.col("s_nationkey") == F.col("n_nationkey")).select(F.col("s_suppkey").cast("string").alias("series_id"))
+    series = w.series.join(kept, "series_id", "left_semi")
+    return Q.knn(series, I.build_local(series, w.p, N_PARTS, by_number=True), w.queries, w.p, TOP)
+
+
+def _vectors(w: Walks) -> DataFrame:
+    return S.build_vectors(T.read_table(w.spark, w.sf_dir, "embeddings", "vec_id", "embedding"))
+
+
+def _vote(w: Walks) -> DataFrame:
+    series = _vectors(w)
+    queries = series.where(F.col("series_id").cast("long") % 100 == 0).select(F.col("series_id").alias("query_id"), F.col("values").alias("q"))
+    # one more than asked for, since a vector finds itself
+    found = Q.exact_knn(series, queries, 16).where("query_id <> series_id").where("rank <= 16")
+    again = found.withColumn("dist2", F.col("dist")).drop("rank", "dist")
+    labels = T.read_table(w.spark, w.sf_dir, "embeddings", F.col("vec_id").cast("string").alias("series_id"), "label")
+    return Q.knn_vote(Q.top_k(again, 15), labels)
+
+
+def _all_pairs(w: Walks) -> DataFrame:
+    v = _vectors(w)
+    return Q.all_pairs_ed(v.where(F.col("series_id").cast("long") % 100 == 0).select(F.col("series_id").alias("query_id"), F.col("values").alias("q")), v)
+
+
+def planted_passages(spark: SparkSession, sf_dir: str, gram: int = 24) -> DataFrame:
+    """First places where benchmark passages stand in documents, found as letter series at distance 0.
+
+    The passages' windows are few and fixed in number by the benchmark; an
+    equal window of letter steps makes a candidate, equality of the text
+    decides. Passages shorter than a window are compared with every document.
+    """
+    items = T.read_table(spark, sf_dir, "benchmark", "item_id", F.col("text").alias("passage"))
+    docs = T.read_table(spark, sf_dir, "documents", "doc_id", "text")
+    fixed = items.select("item_id", "passage", F.xxhash64(F.substring("passage", 1, gram)).alias("key"), F.length("passage").alias("m"))
+    starts = F.sequence(F.lit(1), F.greatest(F.length("text") - gram + 1, F.lit(1)))
+    wanted = fixed.where(F.col("m") >= gram)
+    hits = (
+        docs.select("doc_id", "text", F.explode(F.array_distinct(F.transform(starts, lambda i: F.xxhash64(F.substring("text", i, gram))))).alias("key"))
+        .join(F.broadcast(wanted), "key").where(F.col("text").contains(F.col("passage")))
+    )
+    short = docs.join(F.broadcast(fixed.where(F.col("m") < gram)), F.col("text").contains(F.col("passage")))
+    both = hits.select("item_id", "doc_id", "text", "passage").unionByName(short.select("item_id", "doc_id", "text", "passage"))
+    return both.select("item_id", "doc_id", (F.position(F.lower("passage"), F.lower("text")) - 1).cast("long").alias("start"))
+
+
+def _pivot(w: Walks) -> DataFrame:
+    approx, exact = w.approx(), w.exact()
+    out = None
+    for k in (1, 5, 10):
+        part = M.recall(approx.where(F.col("rank") <= k), exact.where(F.col("rank") <= k)).withColumn("k", F.lit(k))
+        out = part if out is None else out.unionByName(part)
+    return R.pivot_eval(out, [1, 5, 10])
+
+
+def _cwsim(w: Walks) -> DataFrame:
+    """Estimated against true weighted Jaccard of the first two windows of each series, by sampling signatures."""
+    import numpy as np
+    import pandas as pd
+
+    size, seed = 256, w.p.seed
+
+    def estimated(a, b):
+        out = []
+        for x, y in zip(a, b, strict=True):
+            sigs = [K.weighted_sampling(*np.unique(np.asarray(c), return_counts=True), size, seed) for c in (x, y)]
+            out.append(float((sigs[0] == sigs[1]).all(axis=1).mean()))
+        return pd.Series(out)
+
+    estimate = F.pandas_udf(estimated, "double", F.PandasUDFType.SCALAR)
+    pair = _pair(w.signed, "codes")
+    counts = lambda c: F.map_from_entries(F.transform(F.array_distinct(c), lambda g: F.struct(g.alias("g"), F.size(F.filter(c, lambda x: x == g)).alias("n"))))
+    return pair.select("series_id", estimate("codes_a", "codes_b").alias("estimate"), X.jaccard_map_expr(counts(F.col("codes_a")), counts(F.col("codes_b"))).alias("jaccard"))
+
+
+def _streamed(build, mode: str = "append", delay: str = "30 days"):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return C.run_to_table(build(C.with_event_time(C.read_events(spark, sf_dir), delay)), mode)
+
+    return run
+
+
+def _of(f: Callable[[Walks], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
+    return lambda spark, sf_dir: f(Walks(spark, sf_dir))
+
+
+def _sampling() -> IndexParams:
+    from dataclasses import replace
+
+    return replace(SMALL, hash="sampling")
+
+
+def _cws_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return Walks(spark, sf_dir, _sampling()).approx()
+
+
+def _multi_pass(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Entries per table of the costly background method: every start indexed by sampling signatures."""
+    w = Walks(spark, sf_dir, _sampling())
+    return I.build_local(w.series, w.p, N_PARTS, by_number=True, enumerate_all=True).groupBy("table_id").agg(F.count("*").alias("entries"))
+
+
+def _range(w: Walks) -> DataFrame:
+    return Q.range_query(w.means, w.series, w.queries.select("query_id", "q", F.lit(EPS).alias("eps")), W, MEAN_WIDTH)
+
+
+def _probe(w: Walks, expand: bool) -> DataFrame:
+    return Q.mean_probe(w.means, w.queries.select("query_id", "q", F.lit(EPS).alias("eps")), W, MEAN_WIDTH, expand)
+
+
+def _positions(w: Walks) -> DataFrame:
+    total = w.series.where(F.col("n") >= Q_LEN).agg(F.sum(F.col("n") - Q_LEN + 1).alias("positions"))
+    return w.queries.select("query_id").crossJoin(F.broadcast(total))
+
+
+def _cube(w: Walks) -> DataFrame:
+    lines = T.read_table(w.spark, w.sf_dir, "lineitem", "l_suppkey")
+    supplier = T.read_table(w.spark, w.sf_dir, "supplier", "s_suppkey", "s_nationkey")
+    nation = T.read_table(w.spark, w.sf_dir, "nation", "n_nationkey", "n_regionkey", F.col("n_name").alias("nation"))
+    region = T.read_table(w.spark, w.sf_dir, "region", "r_regionkey", F.col("r_name").alias("region"))
+    named = supplier.join(nation, F.col("s_nationkey") == F.col("n_nationkey")).join(region, F.col("n_regionkey") == F.col("r_regionkey"))
+    return R.load_cube(lines.join(named, F.col("l_suppkey") == F.col("s_suppkey")))
+
+
+def _events(w: Walks) -> DataFrame:
+    return T.read_table(w.spark, w.sf_dir, "events")
+
+
+def _split_global(w: Walks) -> DataFrame:
+    local = w.local
+    low, high = I.build_global(local.where("part_id < 2")), I.build_global(local.where("part_id >= 2"))
+    return I.merge_global(low, high)
+
+
+def _curve(w: Walks) -> DataFrame:
+    rows = w.spark.createDataFrame(curve_rows(), "similarity double, bands int, rows int")
+    return rows.withColumn("probability", F.round(1 - F.pow(1 - F.pow("similarity", F.col("rows")), F.col("bands")), 6))
+
+
+def _even(w: Walks) -> DataFrame:
+    t = w.spark.createDataFrame([(144.0, 20.0, 12.5), (10.0, 50.0, 1.0), (5.0, 1.0, 2.0)], "idx double, scan double, search double")
+    c = [F.col(x) for x in ("idx", "scan", "search")]
+    return t.select("*", F.round(M.break_even(*c), 6).alias("printed"), F.round(M.break_even_natural(*c), 6).alias("natural"))
+
+
+def _concat(w: Walks) -> DataFrame:
+    docs = T.read_table(w.spark, w.sf_dir, "documents", "doc_id", "text", "lang")
+    cut = S.concat_and_cut(docs, "lang", "doc_id", "text", 1000)
+    return cut.select("series_id", "n", F.element_at("values", 1).alias("first_x"), F.element_at("values", -1).alias("last_x"))
+
+
+def _segments(w: Walks) -> DataFrame:
+    s = I.organise(w.series, N_PARTS, W, by_number=True)
+    return s.select("part_id", "slot", F.col("seg_no").cast("int").alias("seg_no"), F.size("vals").alias("points"), F.aggregate("vals", F.lit(0).cast("long"), lambda a, x: a + x).alias("total"))
+
+
+def _knn_segments(w: Walks) -> DataFrame:
+    store = I.organise(w.series, N_PARTS, W, by_number=True)
+    return Q.top_k(Q.verify_segments(w.candidates(), store, w.queries, W), TOP)
+
+
+def _stream_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _streamed(lambda e: C.stream_chunks(e, "event_type", 64), delay="0 seconds")(spark, sf_dir)
+
+
+def _stream_probe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    events = S.gather(S.walk_by_event(spark, sf_dir))
+    local = I.build_local(events, SMALL, N_PARTS)
+    return _streamed(lambda e: C.probe(C.stream_chunks(e, "event_type", W), local, SMALL), delay="0 seconds")(spark, sf_dir)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    ends = lambda df: df.select(*[c for c in df.columns if c != "vals"], F.element_at("vals", 1).alias("first_x"), F.element_at("vals", -1).alias("last_x"))
+    of = {
+        "walk_by_supplier": lambda w: w.readings,
+        "walk_by_nation": lambda w: S.walk_by_nation(w.spark, w.sf_dir),
+        "walk_by_event_type": lambda w: S.walk_by_event(w.spark, w.sf_dir),
+        "walk_by_user": lambda w: S.walk_by_event(w.spark, w.sf_dir, "user_id"),
+        "walk_by_customer_nation": lambda w: S.walk_by_customer_nation(w.spark, w.sf_dir),
+        "walk_blocks": lambda w: S.build_walk_blocks(
+            T.read_table(w.spark, w.sf_dir, "lineitem", "l_suppkey", "l_shipdate", "l_orderkey", "l_linenumber", "l_extendedprice"),
+            "l_suppkey", ["l_shipdate", "l_orderkey", "l_linenumber", "l_extendedprice"], S.price_step(), F.year("l_shipdate") * 12 + F.month("l_shipdate"),
+        ),
+        "letters_by_doc": lambda w: S.build_letters(T.read_table(w.spark, w.sf_dir, "documents", "doc_id", "text"), "doc_id", "text"),
+        "letters_cut": _concat,
+        "vectors": lambda w: _vectors(w).select("series_id", "n", F.aggregate("values", F.lit(0).cast("long"), lambda a, x: a + x).alias("total")),
+        "generate_walk": lambda w: T.generate_walk(w.spark, 20, 500),
+        "layout_ids": lambda w: I.layout(w.series, N_PARTS, by_number=True),
+        "segments": _segments,
+        "chunks_disjoint": lambda w: ends(I.chunk_disjoint(w.series, W)),
+        "chunks_sliding": lambda w: ends(I.chunk_sliding(w.queries, W)),
+        "chunks_enumerated_count": lambda w: I.chunk_enumerate(w.series, W).groupBy("series_id").agg(F.count("*").alias("windows")),
+        "sketch_bits": lambda w: w.signed.select("series_id", "chunk_no", _text("bits", "").alias("bits")),
+        "gram_weights": _grams,
+        "gram_dense": lambda w: _tiny(w).select("series_id", "chunk_no", _text("dense").alias("weights")),
+        "sps_fold": lambda w: _tiny(w).select("series_id", "chunk_no", _text(X.fold_signature_expr(F.col("dense"), TINY)).alias("sig")),
+        "sps_sparse": lambda w: w.signed.select("series_id", "chunk_no", _text("signature").alias("sig")),
+        "band_keys": lambda w: I.keys_by_expressions(I.chunk_disjoint(w.series, W), w.p, "series_id", "chunk_no"),
+        "band_keys_arrow": lambda w: w.local.select("series_id", "chunk_no", "table_id", "bucket"),
+        "sparsity": lambda w: M.sparsity(w.signed, w.p),
+        "collision_curve": _curve,
+        "weighted_jaccard": lambda w: (lambda g: R.weighted_jaccard(g.where("chunk_no = 0").withColumnRenamed("series_id", "id"), g.where("chunk_no = 1").withColumnRenamed("series_id", "id")))(_grams(w)),
+        "hamming_sketch": lambda w: _pair(w.signed, "bits").select("series_id", X.hamming_expr(F.col("bits_a"), F.col("bits_b")).cast("long").alias("distance")),
+        "signature_similarity": lambda w: _pair(w.signed, "signature").select("series_id", F.round(X.signature_similarity_expr(F.col("signature_a"), F.col("signature_b")), 6).alias("similarity")),
+        "wmh_replicated": lambda w: R.replicated_minhash(_grams(w).where("chunk_no = 0").withColumnRenamed("series_id", "id"), 8),
+        "cws_signature": _cwsim,
+        "local_index": lambda w: w.local,
+        "global_index": lambda w: w.glob.select("table_id", "bucket", _text("parts").alias("parts")),
+        "global_ranges": lambda w: I.encode_ranges(w.glob).select("table_id", "bucket", F.array_join(F.transform("ranges", lambda r: F.concat_ws("-", r["lo"].cast("string"), r["hi"].cast("string"))), ",").alias("ranges")),
+        "global_bitmap": lambda w: I.encode_bitmap(w.glob).select("table_id", "bucket", F.element_at("words", 1).alias("word")),
+        "global_choice": lambda w: I.compress(w.glob).select("table_id", "bucket", "n_parts", "encoding"),
+        "global_decoded": lambda w: I.decode(I.compress(w.glob)),
+        "global_merged": lambda w: _split_global(w).select("table_id", "bucket", _text("parts").alias("parts")),
+        "index_entries_by_table": lambda w: w.local.groupBy("table_id").agg(F.count("*").alias("entries"), F.count_distinct("bucket").alias("buckets")),
+        "picked_queries": lambda w: w.queries.select("query_id", "series_id", "start", F.aggregate("q", F.lit(0).cast("long"), lambda a, x: a + x).alias("total")),
+        "query_keys": lambda w: w.keys,
+        "pruned_parts": lambda w: Q.prune_parts(w.keys, w.glob),
+        "candidates": lambda w: w.candidates(),
+        "candidates_merge_join": lambda w: w.candidates(strategy="merge"),
+        "candidates_min_hits": lambda w: w.candidates(min_hits=4),
+        "knn_approx": lambda w: w.approx(),
+        "knn_segments": _knn_segments,
+        "knn_batch": lambda w: w.approx().groupBy("query_id").agg(F.count("*").alias("answers"), F.min("dist").alias("nearest"), F.max("dist").alias("farthest")),
+        "knn_filtered": _filtered,
+        "knn_vote": _vote,
+        "knn_series": lambda w: Q.knn_series(w.distances(), TOP),
+        "knn_exclusion": lambda w: Q.exclusion_filter(w.approx(50), Q_LEN // 2),
+        "knn_scan_on_short": lambda w: Q.knn(w.series, w.local, w.queries, w.p, TOP, on_short="scan"),
+        "knn_cws": lambda w: _cws_knn(w.spark, w.sf_dir),
+        "multi_pass_entries": lambda w: _multi_pass(w.spark, w.sf_dir),
+        "planted_passages": lambda w: planted_passages(w.spark, w.sf_dir),
+        "exact_knn": lambda w: w.exact(),
+        "bounded_scan": lambda w: Q.bounded_scan(w.series, w.queries, TOP),
+        "mean_index": lambda w: w.means,
+        "mean_probe": lambda w: _probe(w, True),
+        "mean_probe_range_join": lambda w: _probe(w, False),
+        "interval_intersect": lambda w: Q.interval_intersect(_probe(w, True).where("hi >= 0")).groupBy("query_id", "series_id").agg(F.sum(F.col("hi") - F.col("lo") + 1).alias("starts")),
+        "range_query": _range,
+        "knn_by_doubling": lambda w: Q.knn_by_doubling(w.means, w.series, w.queries, W, MEAN_WIDTH, TOP, 20_000.0),
+        "error_ratio": lambda w: M.error_ratio(w.approx(), w.exact()),
+        "recall": lambda w: M.recall(w.approx(), w.exact()),
+        "missed_neighbours": lambda w: M.missed_neighbours(w.approx(), w.exact()),
+        "recall_intersect": lambda w: M.recall_intersect(w.approx(), w.exact()),
+        "except_missed": lambda w: M.except_missed(w.approx(), w.exact()),
+        "selectivity": lambda w: M.selectivity(w.candidates(), _positions(w)),
+        "break_even": _even,
+        "value_distribution": lambda w: R.value_distribution(w.readings, -3_000_000, 3_000_000, 12),
+        "bucket_load": lambda w: R.bucket_load(w.local),
+        "bucket_rollup": lambda w: R.bucket_rollup(w.local),
+        "load_cube": _cube,
+        "load_grouping_sets": lambda w: R.load_grouping_sets(w.spark, w.local),
+        "approx_distinct_keys": lambda w: R.approx_distinct_keys(w.local),
+        "rank_functions": lambda w: R.rank_functions(w.exact()),
+        "lag_steps": lambda w: R.lag_steps(w.readings),
+        "moving_mean": lambda w: R.moving_mean(w.readings, W),
+        "range_frame": lambda w: R.range_frame(_events(w)),
+        "asof_grid": lambda w: R.asof_grid(_events(w)),
+        "all_pairs_ed": _all_pairs,
+        "prune_semi": lambda w: R.prune_semi(w.candidates(), I.layout(w.series, N_PARTS, by_number=True), w.spark.createDataFrame([(0,), (1,)], "part_id int")),
+        "unhit_series": lambda w: R.unhit_series(w.series, w.candidates(min_hits=12)),
+        "json_k": lambda w: R.json_k(_events(w)),
+        "pivot_eval": _pivot,
+    }
+    return {k: _of(f) for k, f in of.items()} | {
+        "stream_tumbling": _streamed(C.tumbling, "complete"),
+        "stream_sliding": _streamed(C.sliding, "complete"),
+        "stream_session": _streamed(C.sessions, "complete"),
+        "stream_chunks": _stream_chunks,
+        "stream_probe": _stream_probe,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return twins()
