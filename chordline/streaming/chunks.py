@@ -82,7 +82,7 @@ def stream_chunks(events: DataFrame, key: str, w: int) -> DataFrame:
                 tail, number = [], number + 1
         state.update(([list(b) for b in buffered], tail, base, number))
         if buffered:
-            state.setTimeoutTimestamp(max(buffered[-1][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+            state.setTimeoutTimestamp(max(buffered[0][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(out, columns=["series_id", "chunk_no", "vals"])
 
     rows = events.select(F.col(key).cast("string").alias("series_id"), "ts", F.unix_micros("ts").alias("at"), "event_id", (_cents() - 5000).alias("step"))
