@@ -140,7 +140,7 @@ def _heads(n: int, percent: int, ranks):
                         ],
                         names=["gram", "node", "n"],
                     )
-                if len(seen) > 1_000_000:
+                if len(seen) > 200_000:
                     seen.clear()
 
     return run
@@ -249,7 +249,7 @@ def _linked_pairs(docs: DataFrame, pairs: DataFrame, nodes: DataFrame, n: int, p
 def _block_forest(percent: int):
     """Spanning forest of the links inside one block of nodes."""
 
-    def run(table: pa.Table) -> pa.Table:
+    def run(table):
         first = {}
         for i, doc in enumerate(table.column("doc").to_pylist()):
             first.setdefault(doc, i)
@@ -341,9 +341,17 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
     met = heads.groupBy("gram").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi").select("gram")
     live = staged(heads.join(met, "gram").join(nodes, "node").select("gram", "doc", "n").distinct(), "live")
 
-    fits = (F.lit(100) * F.least("n", "m") >= F.lit(percent) * F.greatest("n", "m"))
+    fits = F.lit(100) * F.least("n", "m") >= F.lit(percent) * F.greatest("n", "m")
+    # beyond the shared part of their heads, two sets can share only the rest of the set whose head ends first
+    rest = F.greatest(*(F.ceil(F.lit(percent) * F.col(c) / F.lit(100)) - 1 for c in ("n", "m")))
+    enough = (F.col("c") + rest) * F.lit(100 + percent) >= F.lit(percent) * (F.col("n") + F.col("m"))
     pivots = live.groupBy("gram").agg(F.min_by("doc", F.struct(F.xxhash64("doc"), "doc")).alias("b"), F.min_by("n", F.struct(F.xxhash64("doc"), "doc")).alias("m"))
-    pairs = staged(live.join(pivots, "gram").where(fits & (F.col("doc") != F.col("b"))).select(F.col("doc").alias("a"), "b").distinct(), "pairs")
+    # a pair that this count passes over is looked at again below, with all its n-grams
+    pairs = staged(
+        live.join(pivots, "gram").where(fits & (F.col("doc") != F.col("b")))
+        .groupBy(F.col("doc").alias("a"), "b").agg(F.count("*").alias("c"), F.first("n").alias("n"), F.first("m").alias("m"))
+        .where(enough).select("a", "b"), "pairs",
+    )
     links = staged(_linked_pairs(docs, pairs, nodes, n, percent), "links")
     labels = staged(connected(links), "labels")
 
@@ -356,12 +364,14 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
         .where("lo < hi").select("gram", "c", "pivot")
     )
     load = staged(load, "load")
+    # a pair that shares a hot n-gram meets in a block; any other has all its shared n-grams counted here
     cold = labelled.join(load.where(F.col("c") <= HOT).select("gram"), "gram")
     left = cold.select("gram", F.col("doc").alias("a"), "n", F.col("label").alias("label_a"))
     right = cold.select("gram", F.col("doc").alias("b"), F.col("n").alias("m"), "label")
     open_pairs = (
         left.join(right, "gram").where(fits & (F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label")))
-        .select("a", "b").distinct()
+        .groupBy("a", "b").agg(F.count("*").alias("c"), F.first("n").alias("n"), F.first("m").alias("m"))
+        .where(enough).select("a", "b")
         .join(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
     )
     more = staged(open_pairs, "pairs")
