@@ -50,3 +50,8 @@ def remainder(doc_id: Column, m: int) -> Column:
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*columns) if columns else df
+
+
+def bounded_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Rows per Arrow batch between Spark and Python, so that batches of long texts stay small. A setting of the session at run time."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))

@@ -3,11 +3,12 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession
 
 from . import best_fit_packing, bpe_stream, chat_format, embedding_dedup, language_id, license_scan, lm_score, ngram_join, quality_mil, spot_signatures
-from ._common import table
+from ._common import bounded_batches, table
 
 
 def op9_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -57,8 +58,17 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return best_fit_packing.pack(table(spark, sf_dir, "documents", "doc_id", "text", "source"))
 
 
+def _in_small_batches(f: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
+    @wraps(f)
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        bounded_batches(spark)
+        return f(spark, sf_dir)
+
+    return run
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {
+    found = {
         "op1_quality_mil": op1_quality_mil,
         "op2_embedding_dedup": op2_embedding_dedup,
         "op3_license_scan": op3_license_scan,
@@ -70,6 +80,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op9_ngram_jaccard": op9_ngram_jaccard,
         "op10_best_fit_packing": op10_best_fit_packing,
     }
+    return {name: _in_small_batches(f) for name, f in found.items()}
 
 
 def oracle_sql() -> dict[str, str]:
