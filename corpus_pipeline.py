@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from chordline.llm import best_fit_packing, language_id, ngram_join, quality_mil
-from chordline.llm._common import remainder, staged, table
+from chordline.llm._common import bounded_batches, remainder, staged, table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 #: A document is rejected when no language reaches this mean probability, or when its text has no letter.
@@ -20,6 +20,7 @@ LEAST_LANGUAGE = 0.3
 
 def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop documents without a recognised language."""
+    bounded_batches(spark)
     net = language_id.learn(docs.where(remainder(F.col("doc_id"), 5) != 0).select("doc_id", "text", "lang"))
     if net is None:
         return docs.select(*COLUMNS).where(F.col("text").rlike(r"\p{L}"))
@@ -29,6 +30,7 @@ def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop documents that the quality classifier scores below its threshold."""
+    bounded_batches(spark)
     labels = table(spark, sf_dir, "labels", "doc_id", "quality")
     net = quality_mil.learn(docs.where(remainder(F.col("doc_id"), 5) != 0).select("doc_id", "text"), labels)
     scored = quality_mil.score(docs.select(*COLUMNS), net, *COLUMNS[1:])
@@ -37,6 +39,7 @@ def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep the document with the smallest doc_id of every near-duplicate group."""
+    bounded_batches(spark)
     docs = docs.select(*COLUMNS)
     groups = ngram_join.jaccard_components(docs.select("doc_id", "text"))
     gone = groups.where("doc_id <> component_id").select("doc_id").distinct()
@@ -45,6 +48,7 @@ def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def pack_bins(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Place every kept token in a bin."""
+    bounded_batches(spark)
     return best_fit_packing.pack(docs.select("doc_id", "text", "source"))
 
 
