@@ -356,7 +356,9 @@ def range_query(index: DataFrame, series: DataFrame, queries: DataFrame, w: int,
 
 def knn_by_doubling(index: DataFrame, series: DataFrame, queries: DataFrame, w: int, width: int, k: int, eps0: float = 20.0) -> DataFrame:
     """Exact k nearest by range queries of doubled radius; a query leaves once it has k answers or every start."""
-    open_queries = queries.select("query_id", "q").withColumn("eps", F.lit(float(eps0)))
+    # every round reads both; a lost block is computed again from its lineage
+    index, series = index.persist(), series.persist()
+    open_queries = queries.select("query_id", "q").persist().withColumn("eps", F.lit(float(eps0)))
     limit = series.agg(F.max(F.greatest(F.abs(F.array_max("values")), F.abs(F.array_min("values"))))).first()[0] or 0
     widest = float(limit) * 4 * max(1.0, (queries.agg(F.max(F.size("q"))).first()[0] or 1) ** 0.5)
     most = queries.agg(F.max(F.array_max(F.transform("q", lambda x: F.abs(x))))).first()[0] or 0
