@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Used only where the session names no shared folder, as in tests on one machine.
@@ -55,3 +55,16 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 def bounded_batches(spark: SparkSession, rows: int = 1000) -> None:
     """Rows per Arrow batch between Spark and Python, so that batches of long texts stay small. A setting of the session at run time."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+
+
+def hash_sample(rows: DataFrame, key: str, most: int) -> DataFrame:
+    """At most `most` rows (doc_id, key) of every key, those of smallest hash.
+
+    Keys with many rows are thinned by their hash before rows of a key meet, to
+    four times what is wanted, so that no task ranks all rows of a hot key.
+    """
+    h = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40))
+    counts = rows.groupBy(key).agg(F.count("*").alias("_n"))
+    near = rows.withColumn("_h", h).join(counts, key).where(F.col("_h") <= F.least(F.lit(1.0), F.lit(4.0 * most) / F.col("_n")) * F.lit(float(1 << 40)))
+    order = Window.partitionBy(key).orderBy("_h", "doc_id")
+    return near.withColumn("_at", F.row_number().over(order)).where(F.col("_at") <= most).select("doc_id", key)

@@ -17,11 +17,10 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import _text as T
-from ._common import remainder
+from ._common import hash_sample, remainder
 
 #: Bound of the training sample; also the most languages learnt.
 DOCS_PER_LANGUAGE, WINDOWS_PER_DOC, LANGUAGES = 160, 6, 256
@@ -143,12 +142,8 @@ def train(grids: np.ndarray, labels: np.ndarray, languages: list[str], steps: in
 
 def learn(docs: DataFrame) -> Network | None:
     """docs (doc_id, text, lang) without held-out rows -> network; None if nothing is labelled."""
-    spark = docs.sparkSession
-    order = W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    chosen = (
-        docs.where("lang is not null and text is not null and doc_id is not null").select("doc_id", "lang")
-        .withColumn("at", F.row_number().over(order)).where(F.col("at") <= DOCS_PER_LANGUAGE).drop("at")
-    )
+    labelled = docs.where("lang is not null and text is not null and doc_id is not null").select("doc_id", "lang")
+    chosen = hash_sample(labelled, "lang", DOCS_PER_LANGUAGE)
     names = sorted(r[0] for r in chosen.select("lang").distinct().orderBy("lang").limit(LANGUAGES).collect())
     if not names:
         return None
@@ -177,7 +172,6 @@ def learn(docs: DataFrame) -> Network | None:
     # every language weighs the same: repeat indices up to the largest
     most = np.bincount(labels).max()
     even = np.concatenate([np.resize(np.flatnonzero(labels == i), most) for i in range(len(names)) if (labels == i).any()])
-    del spark
     return train(grids[even], labels[even], names)
 
 

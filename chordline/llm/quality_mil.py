@@ -16,11 +16,10 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import _text as T
-from ._common import remainder
+from ._common import hash_sample, remainder
 
 #: Bound of the training sample.
 DOCS_PER_CLASS = 1200
@@ -141,11 +140,10 @@ def train(bags: list[np.ndarray], labels: np.ndarray, steps: int = STEPS) -> Sco
 
 def learn(docs: DataFrame, labels: DataFrame) -> Scorer | None:
     """docs (doc_id, text) without held-out rows, labels (doc_id, quality) -> scorer; None if nothing is labelled."""
-    order = W.partitionBy("quality").orderBy(F.xxhash64("doc_id"), "doc_id")
     known = labels.where("quality in (0, 1) and doc_id is not null").select("doc_id", F.col("quality").cast("int").alias("quality"))
     # repeated or contradicting labels of a document count as its largest
     known = known.groupBy("doc_id").agg(F.max("quality").alias("quality"))
-    chosen = known.where(remainder(F.col("doc_id"), 5) != 0).withColumn("at", F.row_number().over(order)).where(F.col("at") <= DOCS_PER_CLASS).drop("at")
+    chosen = hash_sample(known.where(remainder(F.col("doc_id"), 5) != 0), "quality", DOCS_PER_CLASS)
 
     def encode(batches):
         for batch in batches:
