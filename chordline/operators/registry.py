@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -24,40 +25,40 @@ W = SMALL.window
 
 
 class Walks:
-    """The supplier walks of one scale with index and queries, each part built where it is asked for."""
+    """The supplier walks of one scale with index and queries; each part is one plan, so its exchanges are shared where it is used twice."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, params: IndexParams = SMALL):
         self.spark, self.sf_dir, self.p = spark, sf_dir, params
 
-    @property
+    @cached_property
     def readings(self) -> DataFrame:
         return S.walk_by_supplier(self.spark, self.sf_dir)
 
-    @property
+    @cached_property
     def series(self) -> DataFrame:
         return S.gather(self.readings)
 
-    @property
+    @cached_property
     def local(self) -> DataFrame:
         return I.build_local(self.series, self.p, N_PARTS, by_number=True)
 
-    @property
+    @cached_property
     def glob(self) -> DataFrame:
         return I.build_global(self.local)
 
-    @property
+    @cached_property
     def queries(self) -> DataFrame:
         return Q.pick_queries(self.series, N_QUERIES, Q_LEN, JITTER)
 
-    @property
+    @cached_property
     def lengths(self) -> DataFrame:
         return self.queries.select("query_id", F.size("q").alias("q_len"))
 
-    @property
+    @cached_property
     def keys(self) -> DataFrame:
         return Q.hash_queries(self.queries, self.p)
 
-    @property
+    @cached_property
     def signed(self) -> DataFrame:
         return I.sketched(I.chunk_disjoint(self.series, self.p.window), self.p)
 
@@ -73,7 +74,7 @@ class Walks:
     def exact(self, k: int = TOP) -> DataFrame:
         return Q.exact_knn(self.series, self.queries, k)
 
-    @property
+    @cached_property
     def means(self) -> DataFrame:
         return Q.build_mean_index(self.series, W, MEAN_WIDTH)
 
