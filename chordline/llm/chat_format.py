@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ._common import staged
+from ._common import staged, unstage
 
 # Schemas of the tools known by default.
 TOOLS = {
@@ -109,17 +109,18 @@ def _parse(tools: dict):
 _SCHEMA = "conv_id long, turn long, role string, json string, calls array<struct<call_id:string,error:string,needs:array<string>>>, answers string"
 
 
-def _depths(calls: DataFrame, rounds: int) -> DataFrame:
-    """(conv_id, call_id, depth) of first calls: 0 without dependencies, else one more than the deepest it needs."""
+def _depths(calls: DataFrame) -> DataFrame:
+    """(conv_id, call_id, depth) of first calls: 0 without dependencies, else one more than the deepest it needs.
+
+    The rounds end when no call becomes ready, so only calls on or behind a circle keep -1.
+    """
     needs = staged(
         calls.select("conv_id", "call_id", F.explode("needs").alias("need"))
         .join(calls.select("conv_id", F.col("call_id").alias("need")), ["conv_id", "need"], "left_semi"), "needs",
     )
     depth = calls.select("conv_id", "call_id").join(needs.select("conv_id", "call_id").distinct(), ["conv_id", "call_id"], "left_anti").withColumn("depth", F.lit(0))
     open_calls = needs.select("conv_id", "call_id").distinct()
-    for _ in range(rounds):
-        if open_calls.isEmpty():
-            break
+    while not open_calls.isEmpty():
         known = depth.select("conv_id", F.col("call_id").alias("need"), "depth")
         ready = (
             needs.join(open_calls, ["conv_id", "call_id"], "left_semi").join(known, ["conv_id", "need"], "left")
@@ -129,12 +130,14 @@ def _depths(calls: DataFrame, rounds: int) -> DataFrame:
         ready = staged(ready, "ready")
         if ready.isEmpty():
             break
+        old = depth, open_calls, ready
         depth = staged(depth.union(ready), "depth")
         open_calls = staged(open_calls.join(ready, ["conv_id", "call_id"], "left_anti"), "open")
+        unstage(*old)
     return depth.union(open_calls.withColumn("depth", F.lit(-1)))
 
 
-def format_chat(messages: DataFrame, tools: dict | None = None, max_depth: int = 50) -> DataFrame:
+def format_chat(messages: DataFrame, tools: dict | None = None) -> DataFrame:
     """messages -> conv_id, turn, role, json, n_calls, n_bad_calls, link, order_turn, order_depth.
 
     link: for a result 'linked', 'early' or 'orphan'; for a message of calls
@@ -150,7 +153,7 @@ def format_chat(messages: DataFrame, tools: dict | None = None, max_depth: int =
     if calls.isEmpty():
         depth = linked.select("conv_id", "call_id", F.lit(0).alias("depth"))
     else:
-        depth = _depths(linked, max_depth)
+        depth = _depths(linked)
     known = linked.drop("needs").join(depth, ["conv_id", "call_id"])
     results = parsed.where("answers is not null").select("conv_id", F.col("answers").alias("call_id")).distinct()
     answered = (
