@@ -326,7 +326,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "knn_filtered": _filtered,
         "knn_vote": _vote,
         "knn_series": lambda w: Q.knn_series(w.distances(), TOP),
-        "knn_exclusion": lambda w: Q.exclusion_filter(w.approx(50), Q_LEN // 2),
+        "knn_exclusion": lambda w: Q.knn_exclusion(w.distances(), 50, Q_LEN // 2),
         "knn_scan_on_short": lambda w: Q.knn(w.series, w.local, w.queries, w.p, TOP, on_short="scan"),
         "knn_cws": lambda w: _cws_knn(w.spark, w.sf_dir),
         "multi_pass_entries": lambda w: _multi_pass(w.spark, w.sf_dir),

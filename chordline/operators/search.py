@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+from bisect import bisect_left
 
 import numpy as np
 import pyarrow as pa
@@ -271,6 +272,28 @@ def knn_series(distances: DataFrame, k: int) -> DataFrame:
     return top_k(best.select("query_id", "series_id", "b.start", "b.dist2"), k)
 
 
+def knn_exclusion(distances: DataFrame, k: int, zone: int) -> DataFrame:
+    """k best answers of which none is closer than zone points to a better one of its series.
+
+    Answers exclude each other only inside a series, so the zone holds over all
+    of its verified starts, and the cut to k comes after it.
+    """
+
+    def run(pdf):
+        taken: list[int] = []
+        rows = []
+        for i, start in enumerate(pdf.sort_values(["dist2", "start"])["start"]):
+            at = bisect_left(taken, start)
+            # starts taken are zone apart, so only the two beside it can be near
+            if all(abs(start - s) >= zone for s in taken[max(at - 1, 0) : at + 1]):
+                taken.insert(at, start)
+                rows.append(i)
+        return pdf.sort_values(["dist2", "start"]).iloc[rows]
+
+    apart = distances.select("query_id", "series_id", "start", "dist2")
+    return top_k(apart.groupBy("query_id", "series_id").applyInPandas(run, apart.schema), k)
+
+
 def exclusion_filter(found: DataFrame, zone: int) -> DataFrame:
     """Drop answers closer than zone points to a better one of the same series."""
 
