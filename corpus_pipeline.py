@@ -3,6 +3,12 @@
 Each stage takes (spark, docs, sf_dir) and works on all rows that the stage
 before it kept; every stage's rows are written as Parquet and read again. All
 stages but the last return the columns of documents.
+
+Defined results: documents whose text is null, empty or without a letter go in
+the first stage; repeated rows pass or go alike in the first two and are one
+document in the third; null ids, languages and sources pass as they are; other
+columns of the input are ignored; empty tables give empty results; with nothing
+to learn from, all texts with a letter pass the first stage and all the second.
 """
 
 from __future__ import annotations
@@ -38,12 +44,23 @@ def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep the document with the smallest doc_id of every near-duplicate group."""
+    """Keep one row of every near-duplicate group: that of the smallest doc_id, nulls last.
+
+    The decision is by row, not by doc_id: rows of one doc_id with other texts
+    are other documents, rows alike in all columns are copies of one. Rows
+    without words are in no group and all stay.
+    """
     bounded_batches(spark)
-    docs = docs.select(*COLUMNS)
-    groups = ngram_join.jaccard_components(docs.select("doc_id", "text"))
-    gone = groups.where("doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*COLUMNS)
+    docs = docs.select(*COLUMNS).withColumn("_key", F.xxhash64("doc_id", "text")).withColumn("_tie", F.xxhash64("lang", "source", "n_chars"))
+    groups = ngram_join.jaccard_components(docs.select(F.col("_key").alias("doc_id"), "text"))
+    member = groups.where("n_shingles > 0").select(F.col("doc_id").alias("_key"), F.col("component_id").alias("_group")).distinct()
+    rows = docs.groupBy("doc_id", "_key", "_tie").agg(F.count("*").alias("_n")).join(member, "_key", "left")
+    least = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "_key", "_tie", "_n")).alias("r")
+    first = rows.where("_group is not null").groupBy("_group").agg(least).select("r._key", "r._tie", (F.col("r._n") > 1).alias("_many"))
+    stay = staged(first.union(rows.where("_group is null").select("_key", "_tie", F.lit(False))), "stay")
+    once = docs.join(stay.where("not _many"), ["_key", "_tie"]).select(*COLUMNS)
+    # only rows alike in all columns are dealt here
+    return once.union(docs.join(stay.where("_many"), ["_key", "_tie"]).select(*COLUMNS).distinct())
 
 
 def pack_bins(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
