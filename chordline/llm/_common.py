@@ -7,18 +7,20 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-#: Used only where the session names no shared folder, as in tests on one machine.
+#: Used only where a session on one machine names no shared folder, as in tests.
 LOCAL_FOLDER = "file:///tmp/checkpoints"
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; never a machine-local one on a cluster."""
+    """The folder that driver and executors share; a cluster that names none is an error."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     set_before = spark.sparkContext._jsc.sc().getCheckpointDir()
     if set_before.isDefined():
         return set_before.get().rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
     return LOCAL_FOLDER
 
 
@@ -57,14 +59,25 @@ def bounded_batches(spark: SparkSession, rows: int = 1000) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
 
 
+#: Keys up to which the cuts of a sample are broadcast; beyond it they meet the rows in a salted join.
+BROADCAST_CUTS, SALTS = 100_000, 64
+
+
 def hash_sample(rows: DataFrame, key: str, most: int) -> DataFrame:
-    """At most `most` rows (doc_id, key) of every key, those of smallest hash.
+    """At most `most` distinct rows (doc_id, key) of every key, those of smallest hash.
 
-    Keys with many rows are thinned by their hash before rows of a key meet, to
-    four times what is wanted, so that no task ranks all rows of a hot key.
+    Every row meets its key's count by broadcast, or in a join salted by the
+    row's hash, and is thinned there to about four times what is wanted. Only
+    what is left is dealt by key, so a hot key never fills a task.
     """
     h = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40))
     counts = rows.groupBy(key).agg(F.count("*").alias("_n"))
-    near = rows.withColumn("_h", h).join(counts, key).where(F.col("_h") <= F.least(F.lit(1.0), F.lit(4.0 * most) / F.col("_n")) * F.lit(float(1 << 40)))
+    hashed = rows.select("doc_id", key, h.alias("_h"))
+    if counts.limit(BROADCAST_CUTS + 1).count() <= BROADCAST_CUTS:
+        met = hashed.join(F.broadcast(counts), key)
+    else:
+        salted = counts.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        met = hashed.withColumn("_s", F.pmod(F.col("_h"), F.lit(SALTS)).cast("int")).join(salted, [key, "_s"])
+    near = met.where(F.col("_h") <= F.least(F.lit(1.0), F.lit(4.0 * most) / F.col("_n")) * F.lit(float(1 << 40)))
     order = Window.partitionBy(key).orderBy("_h", "doc_id")
-    return near.withColumn("_at", F.row_number().over(order)).where(F.col("_at") <= most).select("doc_id", key)
+    return near.select("doc_id", key, "_h").distinct().withColumn("_at", F.row_number().over(order)).where(F.col("_at") <= most).select("doc_id", key)

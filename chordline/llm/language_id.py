@@ -22,8 +22,8 @@ from pyspark.sql import functions as F
 from . import _text as T
 from ._common import hash_sample, remainder
 
-#: Bound of the training sample; also the most languages learnt.
-DOCS_PER_LANGUAGE, WINDOWS_PER_DOC, LANGUAGES = 160, 6, 256
+#: Bounds of the training sample: documents of a language, and of all while every language has one.
+DOCS_PER_LANGUAGE, WINDOWS_PER_DOC, DOCS = 160, 6, 40_960
 HIDDEN, WINDOW = 8, 40
 STEPS, BATCH, RATE = 260, 192, 0.02
 UNKNOWN = "und"
@@ -143,12 +143,12 @@ def train(grids: np.ndarray, labels: np.ndarray, languages: list[str], steps: in
 def learn(docs: DataFrame) -> Network | None:
     """docs (doc_id, text, lang) without held-out rows -> network; None if nothing is labelled."""
     labelled = docs.where("lang is not null and text is not null and doc_id is not null").select("doc_id", "lang")
-    chosen = hash_sample(labelled, "lang", DOCS_PER_LANGUAGE)
-    names = sorted(r[0] for r in chosen.select("lang").distinct().orderBy("lang").limit(LANGUAGES).collect())
+    # one name per language
+    names = sorted(r[0] for r in labelled.select("lang").distinct().collect())
     if not names:
         return None
-    # at most LANGUAGES * DOCS_PER_LANGUAGE ids
-    picked = F.broadcast(chosen.where(F.col("lang").isin(names)))
+    # at most max(DOCS, languages) ids
+    picked = F.broadcast(hash_sample(labelled, "lang", max(1, min(DOCS_PER_LANGUAGE, DOCS // len(names)))))
 
     def cut(batches):
         for batch in batches:
