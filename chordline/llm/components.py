@@ -33,11 +33,13 @@ def _small_star(edges: DataFrame) -> DataFrame:
     return moved.union(least.select("u", F.col("m").alias("v"))).distinct()
 
 
-def connected(links: DataFrame, max_rounds: int = 60) -> DataFrame:
+def connected(links: DataFrame) -> DataFrame:
     """links (a, b) of longs, either order -> (node, component): smallest node that each linked node reaches.
 
     Nodes without a link are absent. Self links, repeated links and nulls are
-    ignored; an empty input gives an empty table.
+    ignored; an empty input gives an empty table. The rounds go on to the fixed
+    point, which comes after a number of them that grows with the logarithm of
+    the number of nodes.
     """
     edges = staged(
         links.where("a is not null and b is not null and a <> b")
@@ -46,9 +48,7 @@ def connected(links: DataFrame, max_rounds: int = 60) -> DataFrame:
         "edges",
     )
     before = _state(edges)
-    for _ in range(max_rounds):
-        if before[0] == 0:
-            break
+    while before[0]:
         stars = staged(_small_star(_large_star(edges)), "edges")
         after = _state(stars)
         unstage(edges)
