@@ -12,7 +12,9 @@ as is), with an order key that places results right after their calls.
 One row per message leaves, so no conversation has to fit in one task.
 
 Defined results: null role or text are written as null and the empty text; a
-text that is not a JSON object of those forms is plain content; of calls that
+text that is not a JSON object of those forms, or holds a number beyond double
+precision's range or half a surrogate pair, is plain content; a "role" inside
+the text yields to the row's; a name that is no text is an unknown tool; of calls that
 repeat an identifier in one conversation the first by turn is linked and the
 others are 'repeated'; a result without call is an 'orphan', one before its
 call is 'early'; dependency circles get depth -1; null conv_id links nothing.
@@ -21,6 +23,7 @@ call is 'early'; dependency circles get depth -1; null conv_id links nothing.
 from __future__ import annotations
 
 import json
+import math
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -48,7 +51,7 @@ def is_reference(value) -> bool:
 
 def argument_error(name, arguments, tools: dict) -> str | None:
     """What is wrong with a call's arguments; None if they fit the schema."""
-    schema = tools.get(name)
+    schema = tools.get(name) if isinstance(name, str) else None
     if schema is None:
         return "unknown tool"
     if not isinstance(arguments, dict):
@@ -60,17 +63,30 @@ def argument_error(name, arguments, tools: dict) -> str | None:
         if want is None:
             return "unknown argument " + k
         v = arguments[k]
-        if not is_reference(v) and (not isinstance(v, _KINDS[want]) or (isinstance(v, bool) and want != "boolean")):
+        if not is_reference(v) and (not isinstance(v, _KINDS.get(want, object)) or (isinstance(v, bool) and want != "boolean")):
             return f"{k} is no {want}"
     return None
 
 
+def _finite(number: str) -> float:
+    value = float(number)
+    if not math.isfinite(value):
+        raise ValueError(number)
+    return value
+
+
+def _constant(name: str):
+    raise ValueError(name)
+
+
 def _object(text):
+    """The JSON object that text is; None if it is none, or one that JSON in UTF-8 cannot give back."""
     if not text or text.lstrip()[:1] != "{":
         return None
     try:
-        value = json.loads(text, parse_constant=lambda c: (_ for _ in ()).throw(ValueError(c)))
-    except (ValueError, RecursionError):
+        value = json.loads(text, parse_constant=_constant, parse_float=_finite)
+        canonical(value).encode("utf-8")
+    except (ValueError, RecursionError):  # an escaped half of a surrogate pair is a ValueError too
         return None
     return value if isinstance(value, dict) else None
 
@@ -87,9 +103,9 @@ def parse_message(role, text, tools: dict) -> tuple[str, list[dict], str | None]
             }
             for c in value["tool_calls"]
         ]
-        return canonical({"role": role, **value}), calls, None
+        return canonical({**value, "role": role}), calls, None
     if role == "tool" and value and isinstance(value.get("tool_call_id"), str):
-        return canonical({"role": role, **value}), [], value["tool_call_id"]
+        return canonical({**value, "role": role}), [], value["tool_call_id"]
     return canonical({"role": role, "content": text or ""}), [], None
 
 
