@@ -134,5 +134,7 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, per_source: int = PER_SOURCE
             }
         )
 
-    dealt = sized.withColumn("grp", F.pmod(F.col("key"), F.lit(groups)))
+    # rows alike in all that matters are counted first and dealt by their number, so that no group takes them all
+    alike = sized.groupBy("doc_id", "source", "tokens", "cluster", "key").agg(F.count("*").alias("times"))
+    dealt = alike.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("times")))).withColumn("grp", F.pmod(F.xxhash64("key", "copy"), F.lit(groups)))
     return dealt.groupBy("grp").applyInArrow(run, "doc_id long, piece long, first_token long, n_tokens long, bin_id long")
