@@ -29,6 +29,8 @@ from __future__ import annotations
 
 import math
 import zlib
+from collections.abc import Callable, Iterator
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -53,6 +55,10 @@ def _cells(ids: np.ndarray) -> np.ndarray:
     return (ids >> np.uint64(T.ID_BITS - CELL_BITS)).astype(np.int64)
 
 
+#: batch -> (from row, to row, distinct ID_BITS-bit identities ascending in each row, bounds) of slices of its texts.
+Sets = Callable[[pa.RecordBatch], Iterator[tuple[int, int, np.ndarray, np.ndarray]]]
+
+
 def _sets(batch: pa.RecordBatch, n: int):
     for lo, hi, data, offsets in T.slices(batch.column("text")):
         words = T.Words(T.LOWER[data], offsets)
@@ -69,12 +75,12 @@ def _set_keys(ids: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return T.mix(sums + np.diff(bounds).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
 
-def _profile(n: int):
+def _profile(sets: Sets):
     def run(batches):
         cells = np.zeros(1 << CELL_BITS, dtype=np.int64)
         for batch in batches:
             keys, sizes = [], []
-            for _, _, ids, bounds in _sets(batch, n):
+            for _, _, ids, bounds in sets(batch):
                 cells += np.bincount(_cells(ids), minlength=len(cells))
                 keys.append(_set_keys(ids, bounds))
                 sizes.append(np.diff(bounds))
@@ -113,20 +119,23 @@ def _frequency_ranks(profile: DataFrame) -> np.ndarray:
     return np.minimum(np.log2(counts.astype(np.float64) + 1) * 8, 255).astype(np.uint8)
 
 
-def _heads(n: int, percent: int, ranks):
+def _heads(sets: Sets, percent: int, ranks):
     """Head entries of every distinct set that a task meets."""
 
     def run(batches):
         seen: set[int] = set()
         level = ranks.value
         for batch in batches:
-            for _, _, ids, bounds in _sets(batch, n):
+            for _, _, ids, bounds in sets(batch):
                 keys, sizes = _set_keys(ids, bounds), np.diff(bounds)
                 if not len(ids):
                     continue
                 row = np.repeat(np.arange(len(sizes)), sizes)
                 # rank of each n-gram in its document: by frequency level, then identity
-                order = np.lexsort((level[_cells(ids)].astype(np.int64) << T.ID_BITS | ids.astype(np.int64), row))
+                # identities rise in a row, so the place breaks ties; the three are packed in a word
+                packed = (row.astype(np.uint64) << np.uint64(40)) | (level[_cells(ids)].astype(np.uint64) << np.uint64(32)) | np.arange(len(ids), dtype=np.uint64)
+                packed.sort()
+                order = (packed & np.uint64(0xFFFFFFFF)).astype(np.int64)
                 place = np.arange(len(ids)) - bounds[:-1][row]
                 head = sizes - -(-percent * sizes // 100) + 1
                 fresh = np.array([k not in seen and not seen.add(k) for k in keys.tolist()], dtype=bool)
@@ -169,7 +178,7 @@ def _membership(ids: DataFrame, bits: int):
     return np.frombuffer(zlib.decompress(rows.treeReduce(either)), dtype=np.uint8)
 
 
-def _segments(docs: DataFrame, wanted: DataFrame, n: int, fragments: bool) -> DataFrame:
+def _segments(docs: DataFrame, wanted: DataFrame, sets: Sets, fragments: bool) -> DataFrame:
     """Sets of the wanted documents (doc, node), whole or one row per vertical fragment."""
     spark = docs.sparkSession
     count = wanted.count()
@@ -189,7 +198,7 @@ def _segments(docs: DataFrame, wanted: DataFrame, n: int, fragments: bool) -> Da
                 continue
             batch = batch.filter(pa.array(there))
             doc = doc[there]
-            for lo, hi, ids, bounds in _sets(batch, n):
+            for lo, hi, ids, bounds in sets(batch):
                 keys = T.signed(_set_keys(ids, bounds))
                 out = []
                 for r in range(hi - lo):
@@ -229,10 +238,10 @@ def _partial_overlaps(batches):
         )
 
 
-def _linked_pairs(docs: DataFrame, pairs: DataFrame, nodes: DataFrame, n: int, percent: int) -> DataFrame:
+def _linked_pairs(docs: DataFrame, pairs: DataFrame, nodes: DataFrame, sets: Sets, percent: int) -> DataFrame:
     """Those of the staged pairs (a, b) whose summed fragment overlaps reach the threshold."""
     ends = pairs.select(F.col("a").alias("doc")).union(pairs.select(F.col("b").alias("doc"))).distinct()
-    seg = _segments(docs, nodes.join(ends, "doc", "left_semi").select("doc", "node"), n, True)
+    seg = _segments(docs, nodes.join(ends, "doc", "left_semi").select("doc", "node"), sets, True)
     one = seg.select(F.col("doc").alias("a"), "fragment", F.col("n").alias("n_a"), F.col("ids").alias("ids_a"))
     two = seg.select(F.col("doc").alias("b"), "fragment", F.col("n").alias("n_b"), F.col("ids").alias("ids_b"))
     parts = F.explode(F.sequence(F.lit(0), F.lit((1 << FRAGMENT_BITS) - 1)))
@@ -288,7 +297,7 @@ def _block_forest(percent: int):
     return run
 
 
-def _hot_links(docs: DataFrame, live: DataFrame, hot: DataFrame, nodes: DataFrame, n: int, percent: int) -> DataFrame | None:
+def _hot_links(docs: DataFrame, live: DataFrame, hot: DataFrame, nodes: DataFrame, sets: Sets, percent: int) -> DataFrame | None:
     """Links among nodes that share a hot n-gram, found in blocks; None if there are none.
 
     Nodes chained by hot n-grams form a group. A group is cut by set size
@@ -319,7 +328,7 @@ def _hot_links(docs: DataFrame, live: DataFrame, hot: DataFrame, nodes: DataFram
         .join(sides, ["grp", "size_class", "cut"])
         .select("doc", "block")
     )
-    seg = _segments(docs, nodes.join(member, "doc", "left_semi").select("doc", "node"), n, False)
+    seg = _segments(docs, nodes.join(member, "doc", "left_semi").select("doc", "node"), sets, False)
     return placed.join(seg, "doc").select("block", "doc", "ids").groupBy("block").applyInArrow(_block_forest(percent), "a long, b long")
 
 
@@ -329,15 +338,20 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
     Two documents link when 100 * intersection >= percent * union of their
     distinct word n-grams; component_id is the smallest doc_id reachable.
     """
+    return set_components(docs, partial(_sets, n=n), percent)
+
+
+def set_components(docs: DataFrame, sets: Sets, percent: int) -> DataFrame:
+    """The same for any sets of identities that texts give."""
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    profile = staged(docs.mapInArrow(_profile(n), "doc_id long, n_shingles long, node long, sketch binary"), "profile")
+    profile = staged(docs.mapInArrow(_profile(sets), "doc_id long, n_shingles long, node long, sketch binary"), "profile")
     ranks = spark.sparkContext.broadcast(_frequency_ranks(profile))
     rows = profile.where("n_shingles >= 0").drop("sketch")
     nodes = staged(
         rows.where("n_shingles > 0 and doc_id is not null").groupBy("node").agg(F.min("doc_id").alias("doc")), "nodes"
     )
-    heads = docs.mapInArrow(_heads(n, percent, ranks), "gram long, node long, n int")
+    heads = docs.mapInArrow(_heads(sets, percent, ranks), "gram long, node long, n int")
     met = heads.groupBy("gram").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi").select("gram")
     live = staged(heads.join(met, "gram").join(nodes, "node").select("gram", "doc", "n").distinct(), "live")
 
@@ -352,7 +366,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
         .groupBy(F.col("doc").alias("a"), "b").agg(F.count("*").alias("c"), F.first("n").alias("n"), F.first("m").alias("m"))
         .where(enough).select("a", "b"), "pairs",
     )
-    links = staged(_linked_pairs(docs, pairs, nodes, n, percent), "links")
+    links = staged(_linked_pairs(docs, pairs, nodes, sets, percent), "links")
     labels = staged(connected(links), "labels")
 
     labelled = staged(
@@ -366,19 +380,23 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
     load = staged(load, "load")
     # a pair that shares a hot n-gram meets in a block; any other has all its shared n-grams counted here
     cold = labelled.join(load.where(F.col("c") <= HOT).select("gram"), "gram")
-    left = cold.select("gram", F.col("doc").alias("a"), "n", F.col("label").alias("label_a"))
-    right = cold.select("gram", F.col("doc").alias("b"), F.col("n").alias("m"), "label")
+    # partitions by set size: a set meets those of its own class and of the next one up
+    cls = F.floor(F.log(F.col("n").cast("double")) / F.lit(math.log(100 / percent))).cast("int")
+    left = cold.select("gram", cls.alias("size_class"), F.col("doc").alias("a"), "n", F.col("label").alias("label_a"))
+    right = cold.select("gram", F.explode(F.array(cls, cls - 1)).alias("size_class"), cls.alias("own"), F.col("doc").alias("b"), F.col("n").alias("m"), "label")
+    once = (F.col("own") > F.col("size_class")) | (F.col("a") < F.col("b"))
     open_pairs = (
-        left.join(right, "gram").where(fits & (F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label")))
+        left.join(right, ["gram", "size_class"]).where(fits & once & (F.col("label_a") != F.col("label")))
+        .select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(F.col("a") < F.col("b"), F.col("n")).otherwise(F.col("m")).alias("n"), F.when(F.col("a") < F.col("b"), F.col("m")).otherwise(F.col("n")).alias("m"))
         .groupBy("a", "b").agg(F.count("*").alias("c"), F.first("n").alias("n"), F.first("m").alias("m"))
         .where(enough).select("a", "b")
         .join(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
     )
     more = staged(open_pairs, "pairs")
-    found = links.union(staged(_linked_pairs(docs, more, nodes, n, percent), "links"))
+    found = links.union(staged(_linked_pairs(docs, more, nodes, sets, percent), "links"))
     hot = staged(load.where(F.col("c") > HOT), "hot")
     if not hot.isEmpty():
-        found = found.union(staged(_hot_links(docs, labelled, hot, nodes, n, percent), "links"))
+        found = found.union(staged(_hot_links(docs, labelled, hot, nodes, sets, percent), "links"))
     final = staged(connected(found), "labels")
     unstage(live, labels, labelled, load, pairs, more, hot)
     by_node = nodes.join(final.withColumnRenamed("node", "doc"), "doc", "left").select("node", F.coalesce("component", "doc").alias("found"))

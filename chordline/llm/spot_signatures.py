@@ -3,9 +3,9 @@
 A signature is an anchor with the next content words after it; a document's
 fingerprint is its sorted set of 32-bit signatures. Likeness is the Jaccard
 similarity of two sets, skipped when their lengths alone rule a match out.
-`near_matches` finds all pairs at a threshold: equal sets are one node, sets
+`near_groups` finds all matches at a threshold: equal sets are one node, sets
 are partitioned by length so that only equal or neighbouring partitions can
-match, and candidates meet on the rarest-hash head of their sets.
+match, and candidates meet on the rarest signatures of their sets.
 
 Defined results: null is the empty text; a text with words but no anchor chain
 has one signature of its whole word sequence; a text without words has the
@@ -17,7 +17,6 @@ text; the document after the last is the first.
 from __future__ import annotations
 
 import hashlib
-import math
 
 import numpy as np
 import pyarrow as pa
@@ -25,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import _text as T
-from ._common import staged
+from .ngram_join import set_components
 
 # Common words of the languages served.
 ANCHORS = (
@@ -109,37 +108,24 @@ def fingerprint_documents(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, fingerprint string, n_signatures long")
 
 
-def near_matches(docs: DataFrame, percent: int = 80) -> DataFrame:
-    """Pairs (a, b, likeness) of smallest doc_ids of equal fingerprints whose sets reach the threshold.
+def _signature_sets(batch: pa.RecordBatch):
+    """Signatures as identities of the set join; texts without a word, and rows without doc_id, have none."""
+    values, bounds = fingerprints(batch.column("text"))
+    yield 0, batch.num_rows, values.astype(np.uint64) << np.uint64(T.ID_BITS - 32), bounds
 
-    Sets of one length class or of neighbouring ones meet on a signature of
-    their heads, each head the part of the hash order that a match must share.
-    Empty fingerprints match nothing here.
-    """
-    prints = staged(fingerprint_documents(docs).where("n_signatures > 0 and doc_id is not null"), "prints")
-    nodes = staged(prints.groupBy("fingerprint", "n_signatures").agg(F.min("doc_id").alias("doc")), "nodes")
-    size = F.col("n_signatures")
-    cls = F.floor(F.log(size.cast("double")) / F.lit(math.log(100 / percent))).cast("int")
-    head = (size - F.ceil(size * percent / 100) + 1).cast("int")
-    cut = F.transform(F.sequence(F.lit(0), head - 1), lambda i: F.substring(F.col("fingerprint"), i * 8 + 1, F.lit(8)))
-    heads = nodes.select("doc", "n_signatures", cls.alias("cls"), F.explode(cut).alias("sig"))
-    left = heads.select("sig", F.col("doc").alias("a"), F.col("cls").alias("cls_a"), F.col("n_signatures").alias("n_a"))
-    right = heads.select("sig", F.col("doc").alias("b"), "cls", "n_signatures")
-    fits = F.lit(100) * F.least("n_a", "n_signatures") >= F.lit(percent) * F.greatest("n_a", "n_signatures")
-    pairs = left.join(right, "sig").where((F.col("a") < F.col("b")) & (F.abs(F.col("cls_a") - F.col("cls")) <= 1) & fits).select("a", "b").distinct()
-    one = nodes.select(F.col("doc").alias("a"), F.col("fingerprint").alias("fa"))
-    two = nodes.select(F.col("doc").alias("b"), F.col("fingerprint").alias("fb"))
-
-    def compare(batches):
-        for batch in batches:
-            got = [
-                likeness(np.frombuffer(bytes.fromhex(x), ">u4"), np.frombuffer(bytes.fromhex(y), ">u4"), percent / 100)
-                for x, y in zip(batch.column("fa").to_pylist(), batch.column("fb").to_pylist(), strict=True)
-            ]
-            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(got, pa.float64())], names=["a", "b", "likeness"])
 
-    met = pairs.join(one, "a").join(two, "b").select("a", "b", "fa", "fb").mapInArrow(compare, "a long, b long, likeness double")
-    return met.where(F.col("likeness") * 100 >= percent - 1e-9)
+def near_groups(docs: DataFrame, percent: int = 80) -> DataFrame:
+    """docs (doc_id, text) -> doc_id, near_group, n_signatures: the smallest doc_id reachable by matches.
+
+    Two fingerprints match when their Jaccard similarity reaches the threshold.
+    Equal sets are one node. Sets are partitioned by length class, and only
+    equal or neighbouring partitions meet, on the signatures of their heads,
+    rarest first; comparisons are pruned by both lengths and by how many
+    signatures of their heads two sets share, and signatures that many sets
+    share are worked off in blocks. Empty fingerprints match nothing here.
+    """
+    found = set_components(docs, _signature_sets, percent)
+    return found.select("doc_id", F.col("component_id").alias("near_group"), F.col("n_shingles").alias("n_signatures"))
 
 
 def _in_order(docs: DataFrame) -> DataFrame:
@@ -199,6 +185,10 @@ def _edit(batches):
 
 
 def fingerprint_edits(docs: DataFrame) -> DataFrame:
-    """docs (doc_id, text) -> fingerprints of each text and of its edited text, and their likenesses."""
-    ordered = _in_order(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"))
-    return ordered.select("block", "tail", "doc_id", "text").mapInArrow(_edit, _SCHEMA)
+    """docs (doc_id, text) -> fingerprints of each text and of its edited text, their likenesses, and near_group (null without doc_id)."""
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    ordered = _in_order(docs)
+    edited = ordered.select("block", "tail", "doc_id", "text").mapInArrow(_edit, _SCHEMA)
+    # rows of one doc_id with several texts take the smallest group of them
+    groups = near_groups(docs).where("doc_id is not null").groupBy("doc_id").agg(F.min("near_group").alias("near_group"))
+    return edited.join(groups, "doc_id", "left")
