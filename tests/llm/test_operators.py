@@ -205,14 +205,14 @@ def test_spot_signatures_against_brute_force(spark, texts):
         for value, other in ((r["near_edited"], sets[1]), (r["near_next"], sets[2])):
             union = len(sets[0] | other)
             assert value == pytest.approx(len(sets[0] & other) / union if union else 1.0)
-    pairs = {(r["a"], r["b"]) for r in spot_signatures.near_matches(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    first = {}
-    for d, _ in rows:
-        f = got[d]["fingerprint"]
-        if f:
-            first.setdefault(f, d)
-    items = [({f[j : j + 8] for j in range(0, len(f), 8)}, d) for f, d in first.items()]
-    assert pairs == {(min(a, b), max(a, b)) for x, a in items for y, b in items if a < b and len(x & y) >= 0.8 * len(x | y) - 1e-9}
+    items = [(d, {got[d]["fingerprint"][j : j + 8] for j in range(0, len(got[d]["fingerprint"]), 8)}) for d, _ in rows]
+    label = {d: d for d, _ in items}
+    for i, (a, x) in enumerate(items):
+        for b, y in items[:i]:
+            if x and len(x & y) >= 0.8 * len(x | y) - 1e-9:
+                old, new = max(label[a], label[b]), min(label[a], label[b])
+                label = {k: new if v == old else v for k, v in label.items()}
+    assert {d: got[d]["near_group"] for d, _ in items} == label and len(set(label.values())) < len(items)
     assert spot_signatures.fingerprint_edits(spark.createDataFrame([], "doc_id long, text string")).count() == 0
 
 
@@ -227,11 +227,11 @@ def test_bpe_equals_the_library(spark, sf):
     t += [r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     for x in t:
         want = lib.encode(x, add_special_tokens=False).ids
-        assert own.encode(x) == want and own.join(want) == lib.decode(want, skip_special_tokens=False)
+        assert own.encode(x) == want and bpe_stream.Decoder(own).feed(np.array(want, dtype=np.uint32)).decode() == lib.decode(want, skip_special_tokens=False)
     long = [own.letter[b] for b in ("ab" * 900 + "the" * 400).encode()]
     long[-1] += bpe_stream.END
     assert [own.ids[x] for x in own.stream(long)] == lib.encode("ab" * 900 + "the" * 400, add_special_tokens=False).ids
-    assert "".join(own.text_stream(own.encode("été 日本 ok"))) == "été 日本 ok"
+    assert bpe_stream.ReadableDecoder(own).feed(own.encode("été 日本 ok")) == "été 日本 ok"
     r = bpe_stream.round_trip_digests(corpus(spark, [None, "hello"]), file).orderBy("doc_id").collect()
     assert r[0]["n_tokens"] == 0 and r[1]["ids_sha256"] == hashlib.sha256(struct.pack("<I", *own.encode("hello"))).hexdigest()
     back = bpe_stream.decode_ids(bpe_stream.encode_texts(corpus(spark, ["hello world"]), file), file).first()
