@@ -176,3 +176,39 @@ def slices(column: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, in
 
 def signed(x: np.ndarray) -> np.ndarray:
     return x.astype(_U, copy=False).view(np.int64)
+
+
+class Numbers:
+    """Numbers 0, 1, ... of 64-bit hashes in order of arrival: open addressing, looked up in bulk."""
+
+    def __init__(self, most: int):
+        """most: hashes that may be held; the caller starts a new table before it is passed."""
+        self.mask = _U((1 << max(4, int(2 * most).bit_length())) - 1)
+        self.table = np.full(int(self.mask) + 1, -1, dtype=np.int32)
+        self.keys, self.count = np.zeros(1024, dtype=_U), 0
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """Number of each hash, -1 if it is not held."""
+        place = h & self.mask
+        out = self.table[place]
+        wrong = np.flatnonzero((out >= 0) & (self.keys[out] != h))
+        while len(wrong):
+            place[wrong] = (place[wrong] + _U(1)) & self.mask
+            out[wrong] = self.table[place[wrong]]
+            wrong = wrong[(out[wrong] >= 0) & (self.keys[out[wrong]] != h[wrong])]
+        return out
+
+    def add(self, new: np.ndarray) -> None:
+        """Number distinct hashes that are not held."""
+        first, self.count = self.count, self.count + len(new)
+        if self.count > len(self.keys):
+            self.keys = np.concatenate([self.keys, np.zeros(max(self.count, 2 * len(self.keys)) - len(self.keys), dtype=_U)])
+        self.keys[first : self.count] = new
+        own = np.arange(first, self.count, dtype=np.int32)
+        place = new & self.mask
+        while len(own):
+            free = self.table[place] < 0
+            self.table[place[free]] = own[free]
+            # of several that met in a place the last one stays
+            left = self.table[place] != own
+            own, place = own[left], (place[left] + _U(1)) & self.mask
