@@ -5,8 +5,8 @@ and a rest. Rests are dealt by hash into packing groups of about GROUP pieces,
 so that no source or cluster can fill a group beyond its share, and each group
 is packed on its own, longest piece first. Open bins are ordered by residual; a
 bin carries bitmaps of its sources (a source may come PER_SOURCE times, one
-bitmap for each time) and of its duplicate clusters (once): the components of
-near copies that the n-gram join finds in the whole input. The successor
+bitmap for each time) and of its duplicate clusters (once): near copies in the
+whole input, found by sketches of their five-word shingles. The successor
 search starts at the tightest residual that holds the piece and goes on until a
 bin without conflict is found; among equal residuals the oldest bin wins.
 
@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import ngram_join
+from .near_clusters import near_clusters
 
 CAPACITY = 2048
 PER_SOURCE = 2
@@ -84,22 +84,7 @@ def pack_group(pieces: list[tuple], capacity: int = CAPACITY, per_source: int =
 
 def token_count(text):
     """Words and one end."""
-    return F.size(F.filter(F.split(F.coalesce(text, F.lit("")), r"[\x20\x09-\x0D]+"), lambda w: w != "")) + 1
-
-
-def cluster_of(text):
-    """Key of copies that differ only in case and white space; null for null and empty texts."""
-    flat = F.trim(F.regexp_replace(F.lower(text), r"[\x20\x09-\x0D]+", " "))
-    return F.when(F.length(flat) > 0, F.xxhash64(flat))
-
-
-def clusters(keyed: DataFrame) -> DataFrame:
-    """keyed (key, text), equal keys with equal texts -> key, cluster: one row per key, near copies and their chains in one cluster.
-
-    Texts are folded first, so that copies by cluster_of have equal sets and are one node of the join from the start.
-    """
-    found = ngram_join.jaccard_components(keyed.select(F.col("key").alias("doc_id"), F.lower("text").alias("text")))
-    return found.where("n_shingles > 0").groupBy(F.col("doc_id").alias("key")).agg(F.min("component_id").alias("cluster"))
+    return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(r"[^\x20\x09-\x0D]+")) + 1
 
 
 def pack(docs: DataFrame, capacity: int = CAPACITY, per_source: int = PER_SOURCE, group: int = GROUP) -> DataFrame:
@@ -109,7 +94,7 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, per_source: int = PER_SOURCE
     sized = docs.select(
         F.col("doc_id").cast("long").alias("doc_id"), "source", token_count(F.col("text")).cast("long").alias("tokens"), key.alias("key")
     )
-    sized = sized.join(clusters(docs.select(key.alias("key"), "text")), "key", "left")
+    sized = sized.join(near_clusters(docs.select(key.alias("key"), F.lower("text").alias("text"))), "key", "left")
     groups = max(1, docs.count() // group)
 
     def run(table):
