@@ -65,6 +65,11 @@ def gram_text_expr(code: Column, gram: int) -> Column:
     return F.lpad(F.bin(code.cast("long")), gram, "0")
 
 
+def gram_code_expr(text: Column) -> Column:
+    """Inverse of gram_text_expr."""
+    return F.conv(text, 2, 10).cast("int")
+
+
 def densify_expr(codes: Column, p: IndexParams) -> Column:
     """Weights of all 2^gram codes in order; for small grams."""
     return F.transform(F.sequence(F.lit(0), F.lit((1 << p.gram) - 1)), lambda i: F.size(F.filter(codes, lambda c: c == i)))
@@ -86,6 +91,27 @@ def sparse_signature_expr(loads: Column, p: IndexParams) -> Column:
     return F.transform(loads, lambda w, i: (F.lit(p.a).cast("long") * w + F.lit(p.f).cast("long") * width(i)) % F.lit(p.z).cast("long"))
 
 
+def signature_expr(codes: Column, loads: Column, p: IndexParams) -> Column:
+    """Signature entries under any bin hash: linear in the load, or sensitive to which grams a bin holds."""
+    if p.bin_hash == "linear":
+        return sparse_signature_expr(loads, p)
+    own = lambda b: F.filter(codes, lambda c: _bin_of(c, p) == b)
+    if p.bin_hash == "xxhash64":
+        entry = lambda b: F.pmod(F.xxhash64(F.array_sort(own(b))), F.lit(p.z).cast("long"))
+    else:
+        powers = F.array(*[F.lit(x).cast("long") for x in p.powers])
+        entry = lambda b: F.aggregate(own(b), F.lit(0).cast("long"), lambda s, c: s + F.element_at(powers, (c - b * p.bin_width + 1).cast("int"))) % F.lit(p.z).cast("long")
+    return F.transform(F.sequence(F.lit(0), F.lit(p.signature - 1)), entry)
+
+
+def fold_double_expr(dense: Column, size: int, a: float, f: float, p: float, z: float) -> Column:
+    """The fold with real coefficients, over dense weights cut into size bins."""
+    width = F.floor(F.size(dense) / size).cast("int")
+    part = lambda b: F.slice(dense, b * width + 1, F.when(b == size - 1, F.size(dense) - b * width).otherwise(width))
+    entry = lambda b: F.aggregate(part(b), F.lit(0.0), lambda s, w: (s + F.lit(a) * w + F.lit(f)) % F.lit(p) % F.lit(z))
+    return F.transform(F.sequence(F.lit(0), F.lit(size - 1)), entry)
+
+
 def fold_signature_expr(dense: Column, p: IndexParams) -> Column:
     """Signature entries by the position-by-position fold over the dense weights."""
 

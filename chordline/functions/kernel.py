@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 
 from ..params import IndexParams
 
@@ -53,9 +54,30 @@ def single_pass(codes: np.ndarray, p: IndexParams) -> tuple[np.ndarray, np.ndarr
     loads = np.bincount((np.arange(k)[:, None] * p.signature + bins).ravel(), minlength=k * p.signature).reshape(k, p.signature)
     widths = np.full(p.signature, p.bin_width, dtype=np.int64)
     widths[-1] = p.bin_positions(p.signature - 1)
+    if p.bin_hash == "polynomial":
+        added = np.array(p.powers, dtype=np.float64)[codes - bins * p.bin_width]
+        entries = np.bincount((np.arange(k)[:, None] * p.signature + bins).ravel(), weights=added.ravel(), minlength=k * p.signature)
+        return entries.astype(np.int64).reshape(k, p.signature) % p.z, loads
+    if p.bin_hash == "xxhash64":
+        return _hashed_bins(codes, bins, p), loads
     return (p.a * loads + p.f * widths) % p.z, loads
 
 
+def _hashed_bins(codes: np.ndarray, bins: np.ndarray, p: IndexParams) -> np.ndarray:
+    """Spark's xxhash64 of each bin's sorted grams: every gram's hash seeds the next one."""
+    import struct
+
+    import xxhash
+
+    out = np.empty((len(codes), p.signature), dtype=np.int64)
+    for i in range(len(codes)):
+        seeds = [42] * p.signature
+        for c, b in sorted(zip(codes[i].tolist(), bins[i].tolist(), strict=True)):
+            seeds[b] = xxhash.xxh64_intdigest(struct.pack("<i", c), seed=seeds[b])
+        out[i] = [((s - (1 << 64) if s >> 63 else s) % p.z) for s in seeds]
+    return out
+
+
 def _mix(x: np.ndarray) -> np.ndarray:
     x = (x ^ (x >> _U(30))) * _U(0xBF58476D1CE4E5B9)
     x = (x ^ (x >> _U(27))) * _U(0x94D049BB133111EB)
@@ -101,3 +123,17 @@ def keys_of_bits(bits: np.ndarray, p: IndexParams) -> tuple[np.ndarray, np.ndarr
         signature, loads = single_pass(codes, p)
         used = loads.reshape(len(bits), p.bands, p.rows).any(axis=2) if p.skip_empty else np.ones((len(bits), p.bands), dtype=bool)
     return signature.reshape(len(bits), p.bands, p.rows).sum(axis=2) % p.prime, used
+
+
+def signature_udf(p: IndexParams):
+    """Scalar Arrow function: values of one window -> its signature."""
+    from pyspark.sql.functions import arrow_udf
+
+    @arrow_udf("array<long>")
+    def sign(vals: pa.Array) -> pa.Array:
+        x = vals.values.to_numpy(zero_copy_only=False).reshape(len(vals), p.window) if len(vals) else np.empty((0, p.window), dtype=np.int64)
+        codes = gram_codes(window_bits(x, p), p)
+        entries = sampling_signature(codes, p) if p.hash == "sampling" else single_pass(codes, p)[0]
+        return pa.array(list(entries), pa.list_(pa.int64()))
+
+    return sign

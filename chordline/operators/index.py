@@ -27,11 +27,22 @@ def layout(series: DataFrame, n_parts: int, by_number: bool = False) -> DataFram
     return placed.select("part_id", slot.cast("int").alias("slot"), "series_id", "n")
 
 
+def place(series: DataFrame, n_parts: int, by_number: bool = False) -> DataFrame:
+    """series with part_id and slot: one exchange by part, after which store and index are built without another."""
+    order = F.col("series_id").cast("long") if by_number else F.col("series_id")
+    slot = F.row_number().over(W.partitionBy("part_id").orderBy(order)) - 1
+    placed = series.withColumn("part_id", part_of(F.col("series_id"), n_parts, by_number))
+    return placed.select("part_id", slot.cast("int").alias("slot"), "series_id", "n", "values")
+
+
+def _placed(series: DataFrame, n_parts: int, by_number: bool) -> DataFrame:
+    return series if "part_id" in series.columns else place(series, n_parts, by_number)
+
+
 def organise(series: DataFrame, n_parts: int, seg_len: int, by_number: bool = False) -> DataFrame:
     """series -> segments (part_id, slot, series_id, seg_no, vals): the record store, the last piece shorter."""
-    where = layout(series, n_parts, by_number).select("part_id", "slot", "series_id")
     cut = F.transform(F.sequence(F.lit(0), F.floor((F.col("n") - 1) / seg_len).cast("int")), lambda i: F.slice("values", i * seg_len + 1, seg_len))
-    return where.join(series, "series_id").where("n > 0").select("part_id", "slot", "series_id", F.posexplode(cut).alias("seg_no", "vals"))
+    return _placed(series, n_parts, by_number).where("n > 0").select("part_id", "slot", "series_id", F.posexplode(cut).alias("seg_no", "vals"))
 
 
 def fetch_segments(store: DataFrame, keys: DataFrame) -> DataFrame:
@@ -63,7 +74,7 @@ def sketched(chunks: DataFrame, p: IndexParams) -> DataFrame:
     out = X.hold(chunks, "bits", X.sketch_expr(F.col("vals"), p))
     out = X.hold(out, "codes", X.gram_codes_expr(F.col("bits"), p))
     out = X.hold(out, "loads", X.bin_loads_expr(F.col("codes"), p))
-    return X.hold(out, "signature", X.sparse_signature_expr(F.col("loads"), p))
+    return X.hold(out, "signature", X.signature_expr(F.col("codes"), F.col("loads"), p))
 
 
 def keys_by_expressions(chunks: DataFrame, p: IndexParams, *ids: str) -> DataFrame:
@@ -100,23 +111,29 @@ def _series_rows(batch, p: IndexParams, enumerate_all: bool):
 
 
 def build_local(series: DataFrame, p: IndexParams, n_parts: int, by_number: bool = False, enumerate_all: bool = False) -> DataFrame:
-    """series -> local index entries, one Python crossing from values to keys and no exchange but the layout's.
+    """series, placed or not -> local index entries: one Python crossing from values to keys, no exchange after the placing.
 
     enumerate_all indexes a window at every start instead of disjoint ones.
     """
+    return build_locals(series, [p], n_parts, by_number, enumerate_all).drop("index_id")
+
+
+def build_locals(series: DataFrame, params: list[IndexParams], n_parts: int, by_number: bool = False, enumerate_all: bool = False) -> DataFrame:
+    """Entries of several indexes in one pass over the values; index_id is the place in params."""
 
     def run(batches):
         for batch in batches:
-            rows, numbers, tables, buckets = _series_rows(batch, p, enumerate_all)
-            ids = batch.column("series_id").take(pa.array(rows))
-            yield pa.RecordBatch.from_arrays(
-                [ids, pa.array(numbers.astype(np.int32)), pa.array(tables.astype(np.int32)), pa.array(buckets.astype(np.int64))],
-                names=["series_id", "chunk_no", "table_id", "bucket"],
-            )
-
-    keys = series.select("series_id", "values").mapInArrow(run, "series_id string, chunk_no int, table_id int, bucket long")
-    where = layout(series, n_parts, by_number).select("series_id", "part_id", "slot")
-    return keys.join(where, "series_id").select("series_id", "part_id", "slot", "chunk_no", "table_id", "bucket")
+            for i, p in enumerate(params):
+                rows, numbers, tables, buckets = _series_rows(batch, p, enumerate_all)
+                take = pa.array(rows)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(np.full(len(rows), i, dtype=np.int32)), *(batch.column(c).take(take) for c in ("series_id", "part_id", "slot")),
+                     pa.array(numbers.astype(np.int32)), pa.array(tables.astype(np.int32)), pa.array(buckets.astype(np.int64))],
+                    names=["index_id", "series_id", "part_id", "slot", "chunk_no", "table_id", "bucket"],
+                )
+
+    placed = _placed(series, n_parts, by_number).select("part_id", "slot", "series_id", "values")
+    return placed.mapInArrow(run, "index_id int, series_id string, part_id int, slot int, chunk_no int, table_id int, bucket long")
 
 
 def write_local(local: DataFrame, path: str) -> None:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions import expressions as X
 from ..functions import kernel as K
-from ..params import SMALL, TINY, IndexParams
+from ..params import SELECTIVE, SMALL, TINY, IndexParams, max_window
 from ..sources import series as S
 from ..sources import tables as T
 from ..streaming import chunks as C
@@ -18,17 +18,20 @@ from . import index as I
 from . import measures as M
 from . import relational as R
 from . import search as Q
-from .sql_twins import EPS, JITTER, MEAN_WIDTH, N_PARTS, N_QUERIES, Q_LEN, curve_rows, twins
+from .sql_twins import EPS, GENERATED, GENERATED_LEN, JITTER, LOSSLESS, MEAN_WIDTH, N_PARTS, N_QUERIES, PER_SERIES, Q_LEN, curve_rows, twins
 from .sql_twins import K as TOP
 
 W = SMALL.window
 
 
 class Walks:
-    """The supplier walks of one scale with index and queries; each part is one plan, so its exchanges are shared where it is used twice."""
+    """Series of one scale, the supplier walks unless others are given, with index and queries; each part is one plan, so its exchanges are shared where it is used twice."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, params: IndexParams = SMALL):
-        self.spark, self.sf_dir, self.p = spark, sf_dir, params
+    def __init__(self, spark: SparkSession, sf_dir: str, params: IndexParams = SMALL, series: DataFrame | None = None, jitter: int = JITTER):
+        self.spark, self.sf_dir, self.p, self.jitter = spark, sf_dir, params, jitter
+        self.by_number = series is None
+        if series is not None:
+            self.series = series
 
     @cached_property
     def readings(self) -> DataFrame:
@@ -40,7 +43,11 @@ class Walks:
 
     @cached_property
     def local(self) -> DataFrame:
-        return I.build_local(self.series, self.p, N_PARTS, by_number=True)
+        return I.build_local(self.placed, self.p, N_PARTS)
+
+    @cached_property
+    def placed(self) -> DataFrame:
+        return I.place(self.series, N_PARTS, self.by_number)
 
     @cached_property
     def glob(self) -> DataFrame:
@@ -48,7 +55,7 @@ class Walks:
 
     @cached_property
     def queries(self) -> DataFrame:
-        return Q.pick_queries(self.series, N_QUERIES, Q_LEN, JITTER)
+        return Q.pick_queries(self.series, N_QUERIES, Q_LEN, self.jitter, PER_SERIES)
 
     @cached_property
     def lengths(self) -> DataFrame:
@@ -68,8 +75,8 @@ class Walks:
     def distances(self) -> DataFrame:
         return Q.verify(self.candidates(), self.series, self.queries)
 
-    def approx(self, k: int = TOP) -> DataFrame:
-        return Q.knn(self.series, self.local, self.queries, self.p, k, self.glob)
+    def approx(self, k: int = TOP, **options) -> DataFrame:
+        return Q.knn(self.series, self.local, self.queries, self.p, k, **options)
 
     def exact(self, k: int = TOP) -> DataFrame:
         return Q.exact_knn(self.series, self.queries, k)
@@ -84,10 +91,18 @@ def _text(array, sep: str = ","):
 
 
 def _pair(df: DataFrame, *cols: str) -> DataFrame:
-    """First and second window of each series side by side."""
-    a = df.where("chunk_no = 0").select("series_id", *[F.col(c).alias(c + "_a") for c in cols])
-    b = df.where("chunk_no = 1").select("series_id", *[F.col(c).alias(c + "_b") for c in cols])
-    return a.join(b, "series_id")
+    """Every window of a series beside the next one."""
+    a = df.select("series_id", "chunk_no", *[F.col(c).alias(c + "_a") for c in cols])
+    b = df.select("series_id", (F.col("chunk_no") - 1).alias("chunk_no"), *[F.col(c).alias(c + "_b") for c in cols])
+    return a.join(b, ["series_id", "chunk_no"])
+
+
+def _weighted_jaccard(w: Walks) -> DataFrame:
+    g = _grams(w)
+    name = lambda shift: F.concat_ws("/", "series_id", (F.col("chunk_no") - shift).cast("string"))
+    last = w.series.select("series_id", (F.floor(F.col("n") / W) - 1).cast("int").alias("last"))
+    a = g.join(last, "series_id").where("chunk_no < last").select(name(0).alias("id"), "gram", "weight")
+    return R.weighted_jaccard(a, g.where("chunk_no > 0").select(name(1).alias("id"), "gram", "weight"))
 
 
 def _grams(w: Walks) -> DataFrame:
@@ -125,25 +140,42 @@ def _all_pairs(w: Walks) -> DataFrame:
     return Q.all_pairs_ed(v.where(F.col("series_id").cast("long") % 100 == 0).select(F.col("series_id").alias("query_id"), F.col("values").alias("q")), v)
 
 
+#: Passages up to which they are broadcast.
+FEW_PASSAGES = 100_000
+#: Letters of a text that are cut into windows together.
+PIECE = 512
+
+
 def planted_passages(spark: SparkSession, sf_dir: str, gram: int = 24) -> DataFrame:
-    """First places where benchmark passages stand in documents, found as letter series at distance 0.
+    """First places where benchmark passages stand in documents, found as windows of letters at distance 0.
 
-    The passages' windows are few and fixed in number by the benchmark; an
-    equal window of letter steps makes a candidate, equality of the text
-    decides. Passages shorter than a window are compared with every document.
+    A passage's first gram letters are hashed, and so is every window of a
+    document; an equal window makes a candidate, equality of the text decides.
+    Passages shorter than a window are met by windows of their own length.
     """
     items = T.read_table(spark, sf_dir, "benchmark", "item_id", F.col("text").alias("passage"))
     docs = T.read_table(spark, sf_dir, "documents", "doc_id", "text")
-    fixed = items.select("item_id", "passage", F.xxhash64(F.substring("passage", 1, gram)).alias("key"), F.length("passage").alias("m"))
-    starts = F.sequence(F.lit(1), F.greatest(F.length("text") - gram + 1, F.lit(1)))
-    wanted = fixed.where(F.col("m") >= gram)
-    hits = (
-        docs.select("doc_id", "text", F.explode(F.array_distinct(F.transform(starts, lambda i: F.xxhash64(F.substring("text", i, gram))))).alias("key"))
-        .join(F.broadcast(wanted), "key").where(F.col("text").contains(F.col("passage")))
-    )
-    short = docs.join(F.broadcast(fixed.where(F.col("m") < gram)), F.col("text").contains(F.col("passage")))
-    both = hits.select("item_id", "doc_id", "text", "passage").unionByName(short.select("item_id", "doc_id", "text", "passage"))
-    return both.select("item_id", "doc_id", (F.position(F.lower("passage"), F.lower("text")) - 1).cast("long").alias("start"))
+    fixed = items.select("item_id", "passage", F.least(F.length("passage"), F.lit(gram)).alias("m"))
+    wanted = fixed.where("m > 0").withColumn("key", F.xxhash64(F.substring("passage", F.lit(1), F.col("m"))))
+    sizes = [r["m"] for r in wanted.select("m").distinct().orderBy("m").collect()]  # at most gram lengths
+    found = None
+    def window_keys(m: int):
+        starts = F.sequence(F.lit(1), F.greatest(F.length("piece") - m + 1, F.lit(1)))
+        return F.array_distinct(F.transform(starts, lambda i: F.xxhash64(F.substring("piece", i, F.lit(m)))))
+
+    for m in sizes:
+        # a place in a text is reached from its start, so texts are cut into overlapping pieces first
+        at = F.explode(F.sequence(F.lit(0), F.floor(F.length("text") / PIECE).cast("int"))).alias("at")
+        pieces = docs.select("doc_id", "text", at).select("doc_id", F.substring("text", F.col("at") * PIECE + 1, F.lit(PIECE + m - 1)).alias("piece"))
+        cut = pieces.select("doc_id", F.explode(window_keys(m)).alias("key"))
+        own = wanted.where(F.col("m") == m)
+        if own.limit(FEW_PASSAGES + 1).count() <= FEW_PASSAGES:
+            own = F.broadcast(own)
+        near = cut.join(own, "key").select("doc_id", "item_id", "passage").distinct()
+        met = near.join(docs, "doc_id").where(F.col("text").contains(F.col("passage")))
+        part = met.select("item_id", "doc_id", (F.position(F.col("passage"), F.col("text")) - 1).cast("long").alias("start"))
+        found = part if found is None else found.unionByName(part)
+    return found if found is not None else items.crossJoin(docs).where("false").select("item_id", "doc_id", F.lit(0).cast("long").alias("start"))
 
 
 def _pivot(w: Walks) -> DataFrame:
@@ -156,7 +188,7 @@ def _pivot(w: Walks) -> DataFrame:
 
 
 def _cwsim(w: Walks) -> DataFrame:
-    """Estimated against true weighted Jaccard of the first two windows of each series, by sampling signatures."""
+    """Estimated against true weighted Jaccard of neighbouring windows of each series, by sampling signatures."""
     import numpy as np
     import pandas as pd
 
@@ -172,7 +204,7 @@ def _cwsim(w: Walks) -> DataFrame:
     estimate = F.pandas_udf(estimated, "double", F.PandasUDFType.SCALAR)
     pair = _pair(w.signed, "codes")
     counts = lambda c: F.map_from_entries(F.transform(F.array_distinct(c), lambda g: F.struct(g.alias("g"), F.size(F.filter(c, lambda x: x == g)).alias("n"))))
-    return pair.select("series_id", estimate("codes_a", "codes_b").alias("estimate"), X.jaccard_map_expr(counts(F.col("codes_a")), counts(F.col("codes_b"))).alias("jaccard"))
+    return pair.select("series_id", "chunk_no", estimate("codes_a", "codes_b").alias("estimate"), X.jaccard_map_expr(counts(F.col("codes_a")), counts(F.col("codes_b"))).alias("jaccard"))
 
 
 def _streamed(build, mode: str = "append", delay: str = "30 days"):
@@ -182,8 +214,8 @@ def _streamed(build, mode: str = "append", delay: str = "30 days"):
     return run
 
 
-def _of(f: Callable[[Walks], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
-    return lambda spark, sf_dir: f(Walks(spark, sf_dir))
+def _of(f: Callable[[Walks], DataFrame], params: IndexParams = SMALL) -> Callable[[SparkSession, str], DataFrame]:
+    return lambda spark, sf_dir: f(Walks(spark, sf_dir, params))
 
 
 def _sampling() -> IndexParams:
@@ -193,13 +225,13 @@ def _sampling() -> IndexParams:
 
 
 def _cws_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return Walks(spark, sf_dir, _sampling()).approx()
+    return Walks(spark, sf_dir, _sampling()).approx(min_hits=4)
 
 
 def _multi_pass(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Entries per table of the costly background method: every start indexed by sampling signatures."""
     w = Walks(spark, sf_dir, _sampling())
-    return I.build_local(w.series, w.p, N_PARTS, by_number=True, enumerate_all=True).groupBy("table_id").agg(F.count("*").alias("entries"))
+    return I.build_local(w.placed, w.p, N_PARTS, enumerate_all=True).groupBy("table_id").agg(F.count("*").alias("entries"))
 
 
 def _range(w: Walks) -> DataFrame:
@@ -252,15 +284,81 @@ def _concat(w: Walks) -> DataFrame:
 
 
 def _segments(w: Walks) -> DataFrame:
-    s = I.organise(w.series, N_PARTS, W, by_number=True)
+    s = I.organise(w.placed, N_PARTS, W)
     return s.select("part_id", "slot", F.col("seg_no").cast("int").alias("seg_no"), F.size("vals").alias("points"), F.aggregate("vals", F.lit(0).cast("long"), lambda a, x: a + x).alias("total"))
 
 
 def _knn_segments(w: Walks) -> DataFrame:
-    store = I.organise(w.series, N_PARTS, W, by_number=True)
+    store = I.organise(w.placed, N_PARTS, W)
     return Q.top_k(Q.verify_segments(w.candidates(), store, w.queries, W), TOP)
 
 
+def _letters(spark: SparkSession, sf_dir: str) -> Walks:
+    """Raw letter steps of every document, searched with unchanged cuts."""
+    return Walks(spark, sf_dir, SELECTIVE, S.letter_steps(T.read_table(spark, sf_dir, "documents", "doc_id", "text"), "doc_id", "text"), 0)
+
+
+def _event_series(spark: SparkSession, sf_dir: str) -> Walks:
+    return Walks(spark, sf_dir, SELECTIVE, S.gather(S.walk_by_event(spark, sf_dir)))
+
+
+def _query_bits(w: Walks) -> DataFrame:
+    """Bits of every query window, each product computed once and shared."""
+    import numpy as np
+    import pyarrow as pa
+
+    p = w.p
+
+    def run(batches):
+        for batch in batches:
+            ids, offsets, texts = [], [], []
+            for qid, q in zip(batch.column("query_id").to_pylist(), batch.column("q").to_pylist(), strict=True):
+                bits = K.query_bits(np.array(q, dtype=np.int64), p)
+                ids += [qid] * len(bits)
+                offsets += range(len(bits))
+                texts += ["".join(map(str, r)) for r in bits.tolist()]
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.string()), pa.array(offsets, pa.int32()), pa.array(texts, pa.string())], names=["query_id", "offset", "bits"])
+
+    return w.queries.select("query_id", "q").mapInArrow(run, "query_id string, offset int, bits string")
+
+
+def _fetched(w: Walks) -> DataFrame:
+    store = I.organise(w.placed, N_PARTS, W)
+    keys = I.layout(w.series, N_PARTS, by_number=True).select("part_id", "slot", F.lit(1).alias("seg_no"))
+    return I.fetch_segments(store, keys).select("part_id", "slot", F.col("seg_no").cast("int").alias("seg_no"), F.aggregate("vals", F.lit(0).cast("long"), lambda a, x: a + x).alias("total"))
+
+
+def _index_size(w: Walks) -> DataFrame:
+    entries = w.local.agg(F.count("*").alias("entries"))
+    keys = w.glob.agg(F.count("*").alias("keys"), F.sum(F.size("parts")).alias("part_keys"))
+    return entries.crossJoin(keys).crossJoin(w.series.agg(F.sum("n").alias("points")))  # one row each
+
+
+def _parts_read(w: Walks, n_parts: int = 16) -> DataFrame:
+    local = I.build_local(I.place(w.series, n_parts, True), w.p, n_parts)
+    all_parts = I.layout(w.series, n_parts, by_number=True).agg(F.count_distinct("part_id").alias("all"))
+    kept = Q.prune_parts(w.keys, I.build_global(local)).groupBy("query_id").agg(F.count("*").alias("parts"))
+    return kept.crossJoin(all_parts).select("query_id", "parts", F.round(F.col("parts") / F.col("all"), 6).alias("share"))  # one row of all
+
+
+def _build_windows(w: Walks) -> DataFrame:
+    return I.build_locals(w.placed, [SELECTIVE, SMALL], N_PARTS).groupBy("index_id", "table_id").agg(F.count("*").alias("entries"))
+
+
+def _bounds(w: Walks) -> DataFrame:
+    return w.spark.createDataFrame([(n, max_window(n)) for n in range(1, 201)], "shortest int, window int")
+
+
+def _gram_text(w: Walks) -> DataFrame:
+    text = X.gram_text_expr(F.col("gram"), w.p.gram)
+    return _grams(w).groupBy("gram").agg(F.sum("weight").alias("weight")).select("gram", text.alias("text"), X.gram_code_expr(text).cast("long").alias("back"), "weight")
+
+
+def _hot_buckets(w: Walks) -> DataFrame:
+    windows = I.chunk_disjoint(w.series, w.p.window).agg(F.count("*").alias("windows"))
+    return R.hot_buckets(w.local, windows, 0.05)
+
+
 def _stream_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _streamed(lambda e: C.stream_chunks(e, "event_type", 64), delay="0 seconds")(spark, sf_dir)
 
@@ -286,7 +384,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "letters_by_doc": lambda w: S.build_letters(T.read_table(w.spark, w.sf_dir, "documents", "doc_id", "text"), "doc_id", "text"),
         "letters_cut": _concat,
         "vectors": lambda w: _vectors(w).select("series_id", "n", F.aggregate("values", F.lit(0).cast("long"), lambda a, x: a + x).alias("total")),
-        "generate_walk": lambda w: T.generate_walk(w.spark, 20, 500),
+        "generate_walk": lambda w: T.generate_walk(w.spark, GENERATED, GENERATED_LEN),
         "layout_ids": lambda w: I.layout(w.series, N_PARTS, by_number=True),
         "segments": _segments,
         "chunks_disjoint": lambda w: ends(I.chunk_disjoint(w.series, W)),
@@ -295,39 +393,27 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "sketch_bits": lambda w: w.signed.select("series_id", "chunk_no", _text("bits", "").alias("bits")),
         "gram_weights": _grams,
         "gram_dense": lambda w: _tiny(w).select("series_id", "chunk_no", _text("dense").alias("weights")),
-        "sps_fold": lambda w: _tiny(w).select("series_id", "chunk_no", _text(X.fold_signature_expr(F.col("dense"), TINY)).alias("sig")),
-        "sps_sparse": lambda w: w.signed.select("series_id", "chunk_no", _text("signature").alias("sig")),
+        "signature_fold": lambda w: _tiny(w).select("series_id", "chunk_no", _text(X.fold_signature_expr(F.col("dense"), TINY)).alias("sig")),
+        "signature_sparse": lambda w: w.signed.select("series_id", "chunk_no", _text("signature").alias("sig")),
         "band_keys": lambda w: I.keys_by_expressions(I.chunk_disjoint(w.series, W), w.p, "series_id", "chunk_no"),
         "band_keys_arrow": lambda w: w.local.select("series_id", "chunk_no", "table_id", "bucket"),
         "sparsity": lambda w: M.sparsity(w.signed, w.p),
         "collision_curve": _curve,
-        "weighted_jaccard": lambda w: (lambda g: R.weighted_jaccard(g.where("chunk_no = 0").withColumnRenamed("series_id", "id"), g.where("chunk_no = 1").withColumnRenamed("series_id", "id")))(_grams(w)),
-        "hamming_sketch": lambda w: _pair(w.signed, "bits").select("series_id", X.hamming_expr(F.col("bits_a"), F.col("bits_b")).cast("long").alias("distance")),
-        "signature_similarity": lambda w: _pair(w.signed, "signature").select("series_id", F.round(X.signature_similarity_expr(F.col("signature_a"), F.col("signature_b")), 6).alias("similarity")),
-        "wmh_replicated": lambda w: R.replicated_minhash(_grams(w).where("chunk_no = 0").withColumnRenamed("series_id", "id"), 8),
+        "weighted_jaccard": _weighted_jaccard,
+        "hamming_sketch": lambda w: _pair(w.signed, "bits").select("series_id", "chunk_no", X.hamming_expr(F.col("bits_a"), F.col("bits_b")).cast("long").alias("distance")),
+        "signature_similarity": lambda w: _pair(w.signed, "signature").select("series_id", "chunk_no", F.round(X.signature_similarity_expr(F.col("signature_a"), F.col("signature_b")), 6).alias("similarity")),
+        "wmh_replicated": lambda w: R.replicated_minhash(_grams(w).withColumn("id", F.concat_ws("/", "series_id", F.col("chunk_no").cast("string"))), 8),
         "cws_signature": _cwsim,
         "local_index": lambda w: w.local,
         "global_index": lambda w: w.glob.select("table_id", "bucket", _text("parts").alias("parts")),
         "global_ranges": lambda w: I.encode_ranges(w.glob).select("table_id", "bucket", F.array_join(F.transform("ranges", lambda r: F.concat_ws("-", r["lo"].cast("string"), r["hi"].cast("string"))), ",").alias("ranges")),
-        "global_bitmap": lambda w: I.encode_bitmap(w.glob).select("table_id", "bucket", F.element_at("words", 1).alias("word")),
+        "global_bitmap": lambda w: I.encode_bitmap(w.glob).select("table_id", "bucket", "first", _text("words").alias("words")),
         "global_choice": lambda w: I.compress(w.glob).select("table_id", "bucket", "n_parts", "encoding"),
         "global_decoded": lambda w: I.decode(I.compress(w.glob)),
         "global_merged": lambda w: _split_global(w).select("table_id", "bucket", _text("parts").alias("parts")),
         "index_entries_by_table": lambda w: w.local.groupBy("table_id").agg(F.count("*").alias("entries"), F.count_distinct("bucket").alias("buckets")),
         "picked_queries": lambda w: w.queries.select("query_id", "series_id", "start", F.aggregate("q", F.lit(0).cast("long"), lambda a, x: a + x).alias("total")),
-        "query_keys": lambda w: w.keys,
-        "pruned_parts": lambda w: Q.prune_parts(w.keys, w.glob),
-        "candidates": lambda w: w.candidates(),
-        "candidates_merge_join": lambda w: w.candidates(strategy="merge"),
-        "candidates_min_hits": lambda w: w.candidates(min_hits=4),
-        "knn_approx": lambda w: w.approx(),
-        "knn_segments": _knn_segments,
-        "knn_batch": lambda w: w.approx().groupBy("query_id").agg(F.count("*").alias("answers"), F.min("dist").alias("nearest"), F.max("dist").alias("farthest")),
-        "knn_filtered": _filtered,
         "knn_vote": _vote,
-        "knn_series": lambda w: Q.knn_series(w.distances(), TOP),
-        "knn_exclusion": lambda w: Q.knn_exclusion(w.distances(), 50, Q_LEN // 2),
-        "knn_scan_on_short": lambda w: Q.knn(w.series, w.local, w.queries, w.p, TOP, on_short="scan"),
         "knn_cws": lambda w: _cws_knn(w.spark, w.sf_dir),
         "multi_pass_entries": lambda w: _multi_pass(w.spark, w.sf_dir),
         "planted_passages": lambda w: planted_passages(w.spark, w.sf_dir),
@@ -339,12 +425,6 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "interval_intersect": lambda w: Q.interval_intersect(_probe(w, True).where("hi >= 0")).groupBy("query_id", "series_id").agg(F.sum(F.col("hi") - F.col("lo") + 1).alias("starts")),
         "range_query": _range,
         "knn_by_doubling": lambda w: Q.knn_by_doubling(w.means, w.series, w.queries, W, MEAN_WIDTH, TOP, 20_000.0),
-        "error_ratio": lambda w: M.error_ratio(w.approx(), w.exact()),
-        "recall": lambda w: M.recall(w.approx(), w.exact()),
-        "missed_neighbours": lambda w: M.missed_neighbours(w.approx(), w.exact()),
-        "recall_intersect": lambda w: M.recall_intersect(w.approx(), w.exact()),
-        "except_missed": lambda w: M.except_missed(w.approx(), w.exact()),
-        "selectivity": lambda w: M.selectivity(w.candidates(), _positions(w)),
         "break_even": _even,
         "value_distribution": lambda w: R.value_distribution(w.readings, -3_000_000, 3_000_000, 12),
         "bucket_load": lambda w: R.bucket_load(w.local),
@@ -358,12 +438,61 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "range_frame": lambda w: R.range_frame(_events(w)),
         "asof_grid": lambda w: R.asof_grid(_events(w)),
         "all_pairs_ed": _all_pairs,
-        "prune_semi": lambda w: R.prune_semi(w.candidates(), I.layout(w.series, N_PARTS, by_number=True), w.spark.createDataFrame([(0,), (1,)], "part_id int")),
-        "unhit_series": lambda w: R.unhit_series(w.series, w.candidates(min_hits=12)),
         "json_k": lambda w: R.json_k(_events(w)),
+        "exact_prefix": lambda w: Q.exact_knn(w.series, w.queries, TOP, "prefix"),
+        "signature_udf": lambda w: I.chunk_disjoint(w.series, W).select("series_id", "chunk_no", _text(K.signature_udf(w.p)("vals")).alias("sig")),
+        "signature_double": lambda w: _tiny(w).select("series_id", "chunk_no", _text(F.transform(X.fold_double_expr(F.col("dense"), TINY.signature, 1.62, 4.69, 101.0, 11.0), lambda x: F.round(x * 1000000).cast("long"))).alias("sig")),
+        "lossless_keys": lambda w: I.build_local(w.placed, LOSSLESS, N_PARTS).groupBy("table_id").agg(F.count("*").alias("entries"), F.count_distinct("bucket").alias("buckets")),
+        "window_bound": _bounds,
+        "fetched_segments": _fetched,
+        "build_windows": _build_windows,
+        "lateral_starts": lambda w: R.lateral_starts(w.series, Q_LEN),
+        "longest_props": lambda w: R.longest_props(_events(w)),
+        "quantiles": lambda w: R.quantiles(w.readings),
+        "gram_text": _gram_text,
+        "hot_buckets": _hot_buckets,
+        "replicated": lambda w: T.replicate(w.readings, 2, 5),
+        "long_series": lambda w: T.filter_long_series(w.series, 600).select("series_id", "n"),
+    }
+    # search runs over buckets that single out few places
+    searched = {
+        "query_keys": lambda w: w.keys,
+        "pruned_parts": lambda w: Q.prune_parts(w.keys, w.glob),
+        "candidates": lambda w: w.candidates(),
+        "candidates_merge_join": lambda w: w.candidates(strategy="merge"),
+        "candidates_min_hits": lambda w: w.candidates(min_hits=2),
+        "knn_approx": lambda w: w.approx(),
+        "knn_segments": _knn_segments,
+        "knn_batch": lambda w: w.approx().groupBy("query_id").agg(F.count("*").alias("answers"), F.min("dist").alias("nearest"), F.max("dist").alias("farthest")),
+        "knn_filtered": _filtered,
+        "knn_series": lambda w: Q.knn_series(w.distances(), TOP),
+        "knn_exclusion": lambda w: Q.knn_exclusion(w.distances(), 50, Q_LEN // 2),
+        "knn_scan_on_short": lambda w: Q.knn(w.series, w.local, w.queries, w.p, TOP, on_short="scan"),
+        "error_ratio": lambda w: M.error_ratio(w.approx(), w.exact()),
+        "recall": lambda w: M.recall(w.approx(), w.exact()),
+        "missed_neighbours": lambda w: M.missed_neighbours(w.approx(), w.exact()),
+        "recall_intersect": lambda w: M.recall_intersect(w.approx(), w.exact()),
+        "except_missed": lambda w: M.except_missed(w.approx(), w.exact()),
+        "selectivity": lambda w: M.selectivity(w.candidates(), _positions(w)),
+        "prune_semi": lambda w: R.prune_semi(w.candidates(), I.layout(w.series, N_PARTS, by_number=True), w.spark.createDataFrame([(0,), (1,)], "part_id int")),
+        "unhit_series": lambda w: R.unhit_series(w.series, w.candidates(min_hits=2)),
         "pivot_eval": _pivot,
+        "knn_abandon": lambda w: w.approx(glob=w.glob, abandon=True),
+        "knn_enumerated": lambda w: Q.knn(w.series, I.build_local(w.placed, w.p, N_PARTS, enumerate_all=True), w.queries, w.p, TOP, stride=1),
+        "sketch_centred": lambda w: w.signed.select("series_id", "chunk_no", _text("bits", "").alias("bits")),
+        "signature_polynomial": lambda w: w.signed.select("series_id", "chunk_no", _text("signature").alias("sig")),
+        "query_bits_shared": _query_bits,
+        "index_size": _index_size,
+        "parts_read": _parts_read,
+        "topk_udaf": lambda w: R.topk_merge(w.distances(), 5),
     }
-    return {k: _of(f) for k, f in of.items()} | {
+    other = {
+        "knn_letters": lambda spark, sf_dir: _letters(spark, sf_dir).approx(),
+        "knn_events": lambda spark, sf_dir: _event_series(spark, sf_dir).approx(),
+        "exact_events": lambda spark, sf_dir: _event_series(spark, sf_dir).exact(),
+        "recall_events": lambda spark, sf_dir: (lambda w: M.recall(w.approx(), w.exact()))(_event_series(spark, sf_dir)),
+    }
+    return {k: _of(f) for k, f in of.items()} | {k: _of(f, SELECTIVE) for k, f in searched.items()} | other | {
         "stream_tumbling": _streamed(C.tumbling, "complete"),
         "stream_sliding": _streamed(C.sliding, "complete"),
         "stream_session": _streamed(C.sessions, "complete"),

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -117,3 +118,42 @@ def replicated_minhash(grams: DataFrame, size: int) -> DataFrame:
     drawn = elements.select("id", F.explode(F.sequence(F.lit(0), F.lit(size - 1))).alias("draw"), "gram", "copy")
     h = F.md5(F.concat_ws(":", F.col("draw").cast("string"), F.col("gram").cast("string"), F.col("copy").cast("string")))
     return drawn.groupBy("id", "draw").agg(F.min(h).alias("value"))
+
+
+def lateral_starts(series: DataFrame, q_len: int) -> DataFrame:
+    """Every start at which a query of q_len points fits, by a lateral join."""
+    fitting = series.where(F.col("n") >= q_len).select("series_id", "n")
+    starts = fitting.sparkSession.tvf.explode(F.sequence(F.lit(0).cast("long"), F.col("n").outer() - q_len)).toDF("start")
+    return fitting.lateralJoin(starts).select("series_id", "start")
+
+
+def longest_props(events: DataFrame) -> DataFrame:
+    """First and last text per type: string buffers have no fixed width, so the aggregation sorts and may spill."""
+    return events.groupBy("event_type").agg(F.max("props").alias("last_props"), F.min("props").alias("first_props"), F.count("*").alias("n"))
+
+
+def quantiles(readings: DataFrame) -> DataFrame:
+    """Exact discrete quartiles per series."""
+    at = lambda q: F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY x)").cast("long")
+    return readings.groupBy("series_id").agg(at(0.25).alias("q1"), at(0.5).alias("q2"), at(0.75).alias("q3"))
+
+
+def hot_buckets(local: DataFrame, windows: DataFrame, share: float) -> DataFrame:
+    """Buckets that hold more than a share of all windows (windows: one row)."""
+    load = local.groupBy("table_id", "bucket").agg(F.count("*").alias("entries"))
+    return load.crossJoin(windows).where(F.col("entries") > F.lit(share) * F.col("windows")).select("table_id", "bucket", "entries")
+
+
+def topk_merge(distances: DataFrame, k: int, salts: int = 16) -> DataFrame:
+    """query_id, best: the k smallest squared distances, by a grouped-aggregate function in two steps, so that no group passes k * salts values."""
+    @F.pandas_udf("array<long>")
+    def least(v: pd.Series) -> list:
+        return sorted(v.tolist())[:k]
+
+    @F.pandas_udf("array<long>")
+    def merge(v: pd.Series) -> list:
+        return sorted(x for part in v for x in part)[:k]
+
+    part = distances.groupBy("query_id", F.pmod(F.xxhash64("series_id", "start"), F.lit(salts)).alias("salt")).agg(least("dist2").alias("part"))
+    best = part.groupBy("query_id").agg(merge("part").alias("best"))
+    return best.select("query_id", F.array_join(F.transform("best", lambda x: x.cast("string")), ",").alias("best"))

@@ -18,16 +18,18 @@ from ..params import IndexParams
 BROADCAST_KEYS = 2_000_000
 
 
-def pick_queries(series: DataFrame, n: int, length: int, jitter: int = 0) -> DataFrame:
-    """n cuts of length points chosen by md5 of series and start: query_id, series_id, start, q."""
-    starts = series.where(F.col("n") >= length).select("series_id", "values", F.explode(F.sequence(F.lit(0), (F.col("n") - length).cast("int"))).alias("start"))
-    key = F.md5(F.concat_ws(":", "series_id", F.col("start").cast("string")))
-    # choose by key first: values are carried for the chosen cuts alone
-    chosen = starts.select("series_id", "start", key.alias("key")).orderBy("key").limit(n)
+def pick_queries(series: DataFrame, n: int, length: int, jitter: int = 0, per_series: int = 10) -> DataFrame:
+    """n cuts of length points: query_id, series_id, start, q. Each series offers per_series starts, drawn by md5; the smallest md5 are taken."""
+    tries = F.explode(F.sequence(F.lit(0), F.lit(per_series - 1))).alias("try")
+    offered = series.where(F.col("n") >= length).select("series_id", "n", tries)
+    key = F.md5(F.concat_ws(":", "series_id", F.col("try").cast("string")))
+    start = (F.conv(F.substring("key", 1, 8), 16, 10).cast("long") % (F.col("n") - length + 1)).cast("int")
+    chosen = offered.withColumn("key", key).select("series_id", "key", start.alias("start")).orderBy("key").limit(n)
+    # n rows
     number = F.row_number().over(W.orderBy("key")) - 1
     cut = F.slice("values", F.col("start") + 1, length)
     noise = F.transform(cut, lambda x, i: x + (F.pmod((F.col("start") + i) * 7919, F.lit(101)) - 50) * jitter)
-    return chosen.withColumn("number", number).join(series, "series_id").select(
+    return chosen.withColumn("number", number).join(series.select("series_id", "values"), "series_id").select(
         F.concat(F.lit("q"), F.col("number").cast("string")).alias("query_id"), "series_id", "start", (noise if jitter else cut).alias("q")
     )
 
@@ -51,28 +53,41 @@ def hash_queries(queries: DataFrame, p: IndexParams) -> DataFrame:
     return queries.select("query_id", "q").mapInArrow(run, "query_id string, offset int, table_id int, bucket long")
 
 
-def prune_parts(keys: DataFrame, glob: DataFrame) -> DataFrame:
-    """Parts that hold any key of a query: query_id, part_id."""
-    wanted = keys.select("query_id", "table_id", "bucket").distinct()
-    return wanted.join(glob, ["table_id", "bucket"]).select("query_id", F.explode("parts").alias("part_id")).distinct()
+def prune_parts(keys: DataFrame, glob: DataFrame, min_hits: int = 1, window: int = 1) -> DataFrame:
+    """Parts that can hold a candidate of a query: query_id, part_id.
+
+    A candidate's hits come from query offsets a whole number of windows apart,
+    so a part needs min_hits keys of one such class of offsets.
+    """
+    held = keys.join(glob.select("table_id", "bucket", F.explode("parts").alias("part_id")), ["table_id", "bucket"])
+    if min_hits <= 1:
+        return held.select("query_id", "part_id").distinct()
+    classes = held.groupBy("query_id", "part_id", F.pmod("offset", F.lit(window)).alias("c")).agg(F.count("*").alias("n"))
+    return classes.where(F.col("n") >= min_hits).select("query_id", "part_id").distinct()
 
 
-def probe_local(local: DataFrame, keys: DataFrame, lengths: DataFrame, p: IndexParams, min_hits: int = 1, strategy: str = "auto") -> DataFrame:
+def probe_local(local: DataFrame, keys: DataFrame, lengths: DataFrame, p: IndexParams, min_hits: int = 1, strategy: str = "auto", parts: DataFrame | None = None, stride: int | None = None) -> DataFrame:
     """Candidates (query_id, series_id, start, hits) by aligning chunk hits with query offsets.
 
     lengths: query_id, q_len. The key side is small for one query and is
     broadcast up to BROADCAST_KEYS rows; beyond it, or on request, both sides
-    are shuffled by key. hits counts distinct (table, chunk) pairs.
+    are shuffled by key. parts (query_id, part_id) keeps each query to its own
+    parts. stride is the distance of indexed windows: 1 where all are indexed.
+    hits counts distinct (table, chunk) pairs.
     """
-    grouped = keys.groupBy("query_id", "table_id", "bucket").agg(F.collect_list("offset").alias("offsets"))
+    on = ["table_id", "bucket"]
+    if parts is not None:
+        keys, on = keys.join(parts, "query_id"), ["part_id", *on]
+    grouped = keys.groupBy("query_id", *on).agg(F.collect_list("offset").alias("offsets"))
     if strategy == "auto":
         strategy = "broadcast" if keys.limit(BROADCAST_KEYS + 1).count() <= BROADCAST_KEYS else "merge"
     grouped = F.broadcast(grouped) if strategy == "broadcast" else grouped.hint(strategy)
-    hit = local.join(grouped, ["table_id", "bucket"]).select("query_id", "series_id", "table_id", "chunk_no", F.explode("offsets").alias("offset"))
-    hit = hit.withColumn("start", (F.col("chunk_no") * p.window - F.col("offset")).cast("long")).where("start >= 0")
+    hit = local.join(grouped, on).select("query_id", "series_id", "table_id", "chunk_no", F.explode("offsets").alias("offset"))
+    hit = hit.withColumn("start", (F.col("chunk_no") * (stride or p.window) - F.col("offset")).cast("long")).where("start >= 0")
     # a (table, chunk) pair meets one start through one offset only, so distinct pairs are counted by rows
     once = hit.groupBy("query_id", "series_id", "start").agg(F.count("*").alias("hits"))
-    return once.where(F.col("hits") >= min_hits).join(F.broadcast(lengths), "query_id")
+    # a batch of queries is small, which the adaptive planner sees; no size is promised here
+    return once.where(F.col("hits") >= min_hits).join(lengths, "query_id")
 
 
 def fitting(candidates: DataFrame, sizes: DataFrame) -> DataFrame:
@@ -80,45 +95,82 @@ def fitting(candidates: DataFrame, sizes: DataFrame) -> DataFrame:
     return candidates.join(sizes.select("series_id", "n"), "series_id").where(F.col("start") + F.col("q_len") <= F.col("n")).select("query_id", "series_id", "start", "hits")
 
 
-def _distance_rows(batches):
-    for batch in batches:
-        values, starts, q = (batch.column(c) for c in ("values", "starts", "q"))
-        out, at, where = [], [], []
-        for r in range(batch.num_rows):
-            x = values[r].values.to_numpy(zero_copy_only=False)
-            s = starts[r].values.to_numpy(zero_copy_only=False)
-            y = q[r].values.to_numpy(zero_copy_only=False)
-            view = np.lib.stride_tricks.sliding_window_view(x, len(y))
-            for lo in range(0, len(s), 4096):
-                part = s[lo : lo + 4096]
-                d = view[part] - y
+#: Starts of a series that are verified together, over one stretch of its values.
+STRETCH = 4096
+
+
+def _distance_rows(k: int | None, abandon: bool):
+    """Distances of all starts, or the k best of each query that a task meets."""
+
+    def run(batches):
+        heaps: dict[str, list] = {}
+        for batch in batches:
+            ids, sids, values, starts, q, base = (batch.column(c) for c in ("query_id", "series_id", "values", "starts", "q", "base"))
+            out, at, where = [], [], []
+            for r in range(batch.num_rows):
+                x = values[r].values.to_numpy(zero_copy_only=False)
+                s = starts[r].values.to_numpy(zero_copy_only=False)
+                y = q[r].values.to_numpy(zero_copy_only=False)
+                first = base[r].as_py()
+                view = np.lib.stride_tricks.sliding_window_view(x, len(y))
+                if k is not None:
+                    heap = heaps.setdefault(ids[r].as_py(), [])
+                    bound = -heap[0][0] if len(heap) >= k > 0 else None
+                    if abandon:
+                        near, d2 = _abandon(view, s - first, y, bound)
+                    else:
+                        near, d = s - first, view[s - first] - y
+                        d2 = (d * d).sum(axis=1)
+                    _push(heap, k, d2, sids[r].as_py(), near + first)
+                    continue
+                d = view[s - first] - y
                 out.append((d * d).sum(axis=1))
-                at.append(part)
-                where.append(np.full(len(part), r))
-        take = pa.array(np.concatenate(where) if where else np.empty(0, dtype=np.int64))
-        yield pa.RecordBatch.from_arrays(
-            [batch.column("query_id").take(take), batch.column("series_id").take(take), pa.array(np.concatenate(at) if at else np.empty(0, dtype=np.int64)), pa.array(np.concatenate(out) if out else np.empty(0, dtype=np.int64))],
-            names=["query_id", "series_id", "start", "dist2"],
-        )
+                at.append(s)
+                where.append(np.full(len(s), r))
+            if k is None:
+                take = pa.array(np.concatenate(where) if where else np.empty(0, dtype=np.int64))
+                yield pa.RecordBatch.from_arrays(
+                    [ids.take(take), sids.take(take), pa.array(np.concatenate(at) if at else np.empty(0, dtype=np.int64)), pa.array(np.concatenate(out) if out else np.empty(0, dtype=np.int64))],
+                    names=["query_id", "series_id", "start", "dist2"],
+                )
+        if k is not None:
+            yield _heap_rows(heaps)
+
+    return run
 
 
-def verify(candidates: DataFrame, series: DataFrame, queries: DataFrame) -> DataFrame:
+def _heap_rows(heaps: dict[str, list]) -> pa.RecordBatch:
+    rows = [(qid, *e[3:], -e[0]) for qid, h in heaps.items() for e in h]
+    cols = list(zip(*rows, strict=True)) if rows else [[], [], [], []]
+    return pa.RecordBatch.from_arrays(
+        [pa.array(cols[0], pa.string()), pa.array(cols[1], pa.string()), pa.array(cols[2], pa.int64()), pa.array(cols[3], pa.int64())], names=["query_id", "series_id", "start", "dist2"]
+    )
+
+
+def verify(candidates: DataFrame, series: DataFrame, queries: DataFrame, k: int | None = None, abandon: bool = False) -> DataFrame:
     """Squared distances of candidates: query_id, series_id, start, dist2.
 
-    The starts of a series travel together, so a series is read once per query.
+    Starts travel together by stretches of STRETCH, with the values that they
+    cover alone. With k no task gives more than k rows of a query, whatever k
+    is; with abandon a task also stops a sum at its k-th best so far.
     """
-    wanted = candidates.groupBy("query_id", "series_id").agg(F.collect_list("start").alias("starts"))
-    met = wanted.join(series.select("series_id", "values"), "series_id").join(F.broadcast(queries.select("query_id", "q")), "query_id")
-    return met.select("query_id", "series_id", "values", "starts", "q").mapInArrow(_distance_rows, "query_id string, series_id string, start long, dist2 long")
+    stretch = F.floor(F.col("start") / STRETCH).alias("stretch")
+    wanted = candidates.groupBy("query_id", "series_id", stretch).agg(F.collect_list("start").alias("starts"))
+    met = wanted.join(queries.select("query_id", "q"), "query_id").join(series.select("series_id", F.col("values").alias("all")), "series_id")
+    base = F.array_min("starts")
+    cut = F.slice("all", (base + 1).cast("int"), (F.array_max("starts") - base + F.size("q")).cast("int"))
+    return met.select("query_id", "series_id", cut.alias("values"), "starts", "q", base.alias("base")).mapInArrow(
+        _distance_rows(k, abandon), "query_id string, series_id string, start long, dist2 long"
+    )
 
 
 def verify_segments(candidates: DataFrame, store: DataFrame, queries: DataFrame, seg_len: int) -> DataFrame:
     """The same from the record store: only the segments that a candidate covers are joined, by (series_id, seg_no)."""
     span = F.sequence(F.floor(F.col("start") / seg_len), F.floor((F.col("start") + F.size("q") - 1) / seg_len))
-    need = candidates.join(F.broadcast(queries.select("query_id", "q")), "query_id").select("query_id", "series_id", "start", F.explode(span).alias("seg_no"))
+    need = candidates.join(queries.select("query_id", "q"), "query_id").select("query_id", "series_id", "start", F.explode(span).alias("seg_no"))
     pieces = need.join(store.select("series_id", F.col("seg_no").cast("long").alias("seg_no"), "vals"), ["series_id", "seg_no"])
     whole = pieces.groupBy("query_id", "series_id", "start").agg(F.array_sort(F.collect_list(F.struct("seg_no", "vals"))).alias("p"))
-    row = whole.join(F.broadcast(queries.select("query_id", "q")), "query_id")
+    row = whole.join(queries.select("query_id", "q"), "query_id")
     values = F.flatten(F.transform("p", lambda s: s["vals"]))
     cut = F.slice(values, (F.col("start") - F.floor(F.col("start") / seg_len) * seg_len + 1).cast("int"), F.size("q"))
     d2 = F.aggregate(F.zip_with(cut, "q", lambda a, b: (a - b) * (a - b)), F.lit(0).cast("long"), lambda s, d: s + d)
@@ -126,20 +178,21 @@ def verify_segments(candidates: DataFrame, store: DataFrame, queries: DataFrame,
 
 
 def top_k(distances: DataFrame, k: int) -> DataFrame:
-    """Best k per query, ties by series and start: adds rank and dist."""
-    order = W.partitionBy("query_id").orderBy("dist2", F.col("series_id").cast("long"), "series_id", "start")
+    """Best k per query, ties by series (those that are no number first, then by number) and start: adds rank and dist."""
+    order = W.partitionBy("query_id").orderBy("dist2", F.col("series_id").try_cast("long").asc_nulls_first(), "series_id", "start")
     ranked = distances.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
     return ranked.select("query_id", "rank", "series_id", "start", F.round(F.sqrt(F.col("dist2").cast("double")), 6).alias("dist"))
 
 
-def knn(series: DataFrame, local: DataFrame, queries: DataFrame, p: IndexParams, k: int, glob: DataFrame | None = None, min_hits: int = 1, on_short: str = "return") -> DataFrame:
+def knn(
+    series: DataFrame, local: DataFrame, queries: DataFrame, p: IndexParams, k: int, glob: DataFrame | None = None, min_hits: int = 1, on_short: str = "return", abandon: bool = True, stride: int | None = None
+) -> DataFrame:
     """Approximate k nearest subsequences; on_short='scan' fills answers of fewer than k by exact search."""
     keys = hash_queries(queries, p)
     lengths = queries.select("query_id", F.size("q").alias("q_len"))
-    if glob is not None:
-        local = local.join(F.broadcast(prune_parts(keys, glob).select("part_id").distinct()), "part_id", "left_semi")
-    cand = fitting(probe_local(local, keys, lengths, p, min_hits), series)
-    found = top_k(verify(cand, series, queries), k)
+    parts = None if glob is None else prune_parts(keys, glob, min_hits, stride or p.window)
+    cand = fitting(probe_local(local, keys, lengths, p, min_hits, parts=parts, stride=stride), series)
+    found = top_k(verify(cand, series, queries, k, abandon), k)
     if on_short == "return":
         return found
     counts = found.groupBy("query_id").count()
@@ -150,7 +203,7 @@ def knn(series: DataFrame, local: DataFrame, queries: DataFrame, p: IndexParams,
 # -- exact search
 
 
-def _scan(queries, k: int, bounded: bool):
+def _scan(queries, k: int, method: str):
     """Per-task scan of all series for all queries with one heap per query."""
 
     def run(batches):
@@ -160,6 +213,7 @@ def _scan(queries, k: int, bounded: bool):
             ids, col = batch.column("series_id").to_pylist(), batch.column("values")
             for r, sid in enumerate(ids):
                 x = col[r].values.to_numpy(zero_copy_only=False)
+                squares = np.concatenate([[0], np.cumsum(x * x)]) if method == "prefix" else None
                 for qid, q in loaded:
                     if len(x) < len(q) or not len(q):
                         continue
@@ -167,24 +221,23 @@ def _scan(queries, k: int, bounded: bool):
                     heap = heaps[qid]
                     for lo in range(0, len(view), 2048):
                         starts = np.arange(lo, min(lo + 2048, len(view)))
-                        bound = -heap[0][0] if len(heap) >= k else None
-                        if bounded:
+                        bound = -heap[0][0] if len(heap) >= k > 0 else None
+                        if method == "bounded":
                             starts, d2 = _abandon(view, starts, q, bound)
+                        elif method == "prefix":
+                            # sum of squares by prefix sums, and one product with the query
+                            d2 = squares[starts + len(q)] - squares[starts] - 2 * (view[starts] @ q) + int(q @ q)
                         else:
                             d = view[starts] - q
                             d2 = (d * d).sum(axis=1)
                         _push(heap, k, d2, sid, starts)
-        rows = [(qid, *e[3:], -e[0]) for qid, h in heaps.items() for e in h]
-        cols = list(zip(*rows, strict=True)) if rows else [[], [], [], []]
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(cols[0], pa.string()), pa.array(cols[1], pa.string()), pa.array(cols[2], pa.int64()), pa.array(cols[3], pa.int64())], names=["query_id", "series_id", "start", "dist2"]
-        )
+        yield _heap_rows(heaps)
 
     return run
 
 
 def _number(sid: str) -> int:
-    return int(sid) if sid.lstrip("-").isdigit() else -1
+    return int(sid) if sid.lstrip("-").isdigit() else -(1 << 63)
 
 
 def _push(heap, k, d2, sid, starts):
@@ -234,34 +287,44 @@ def _abandon(view, starts, q, bound, block: int = 32):
     return starts, total
 
 
-def _collected(queries: DataFrame):
-    """A stated query batch, small by contract, for broadcast."""
-    return queries.sparkSession.sparkContext.broadcast([(r["query_id"], list(r["q"])) for r in queries.select("query_id", "q").collect()])
+#: Queries that a scan holds at a time; a larger batch is scanned in blocks.
+QUERY_BLOCK = 4096
+
+
+def _scanned(series: DataFrame, queries: DataFrame, k: int, method: str) -> DataFrame:
+    blocks = max(1, -(-queries.count() // QUERY_BLOCK))
+    out = None
+    for i in range(blocks):
+        mine = queries.select("query_id", "q").where(F.pmod(F.xxhash64("query_id"), F.lit(blocks)) == i) if blocks > 1 else queries.select("query_id", "q")
+        held = series.sparkSession.sparkContext.broadcast([(r["query_id"], list(r["q"])) for r in mine.collect()])
+        part = series.select("series_id", "values").mapInArrow(_scan(held, k, method), "query_id string, series_id string, start long, dist2 long")
+        out = part if out is None else out.unionByName(part)
+    return top_k(out, k)
 
 
-def exact_knn(series: DataFrame, queries: DataFrame, k: int) -> DataFrame:
-    """Ground truth: every start of every series."""
-    rows = series.select("series_id", "values").mapInArrow(_scan(_collected(queries), k, False), "query_id string, series_id string, start long, dist2 long")
-    return top_k(rows, k)
+def exact_knn(series: DataFrame, queries: DataFrame, k: int, method: str = "plain") -> DataFrame:
+    """Ground truth: every start of every series; method 'prefix' takes the sums of squares from prefix sums."""
+    return _scanned(series, queries, k, method)
 
 
 def bounded_scan(series: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     """Baseline without index: abandons a sum beyond the k-th best so far; k rows per task and query leave."""
-    rows = series.select("series_id", "values").mapInArrow(_scan(_collected(queries), k, True), "query_id string, series_id string, start long, dist2 long")
-    return top_k(rows, k)
+    return _scanned(series, queries, k, "bounded")
 
 
 def all_pairs_ed(a: DataFrame, b: DataFrame) -> DataFrame:
-    """Distances of a few queries to whole series of the same length (nested loop)."""
+    """Distances of a few queries to whole series of the same length, a nested loop over the query set, broadcast after a count."""
     from ..functions.expressions import ed2_expr
 
-    left = a.select("query_id", "q")
-    return left.join(F.broadcast(b.select("series_id", "values")), F.size("q") == F.size("values")).select("query_id", "series_id", F.round(F.sqrt(ed2_expr(F.col("q"), F.col("values")).cast("double")), 6).alias("dist"))
+    few = a.select("query_id", "q")
+    if few.limit(QUERY_BLOCK + 1).count() <= QUERY_BLOCK:
+        few = F.broadcast(few)
+    return b.select("series_id", "values").join(few, (F.size("q") <= F.size("values")) & (F.size("q") >= F.size("values"))).select("query_id", "series_id", F.round(F.sqrt(ed2_expr(F.col("q"), F.col("values")).cast("double")), 6).alias("dist"))
 
 
 def knn_vote(found: DataFrame, labels: DataFrame) -> DataFrame:
     """Label of each query by its neighbours: the most frequent, the smallest on a tie. labels: series_id, label."""
-    counts = found.join(labels, "series_id").groupBy("query_id", "label").agg(F.count("*").alias("votes"))
+    counts = found.join(labels, "series_id", "left").groupBy("query_id", "label").agg(F.count("*").alias("votes"))
     order = W.partitionBy("query_id").orderBy(F.desc("votes"), "label")
     return counts.withColumn("at", F.row_number().over(order)).where("at = 1").select("query_id", "label", "votes")
 
@@ -346,7 +409,7 @@ def mean_probe(index: DataFrame, queries: DataFrame, w: int, width: int, expand:
     )
     if expand:
         listed = bounds.select("query_id", "i", "parts", F.explode(F.sequence("b_lo", "b_hi")).alias("mean_bucket"))
-        met = index.join(F.broadcast(listed), "mean_bucket")
+        met = index.join(listed, "mean_bucket")
     else:
         met = index.join(F.broadcast(bounds), F.col("mean_bucket").between(F.col("b_lo"), F.col("b_hi")))
     return met.select("query_id", "i", "parts", "series_id", (F.col("lo") - F.col("i") * w).alias("lo"), (F.col("hi") - F.col("i") * w).alias("hi"))
@@ -372,9 +435,9 @@ def range_candidates(index: DataFrame, queries: DataFrame, w: int, width: int) -
 
 def range_query(index: DataFrame, series: DataFrame, queries: DataFrame, w: int, width: int) -> DataFrame:
     """All starts within eps of each query (query_id, q, eps): nothing within eps is missed."""
-    cand = range_candidates(index, queries, w, width).join(F.broadcast(queries.select("query_id", F.size("q").alias("q_len"))), "query_id").withColumn("hits", F.lit(1))
+    cand = range_candidates(index, queries, w, width).join(queries.select("query_id", F.size("q").alias("q_len")), "query_id").withColumn("hits", F.lit(1))
     found = verify(fitting(cand, series), series, queries)
-    return found.join(F.broadcast(queries.select("query_id", "eps")), "query_id").where(F.sqrt(F.col("dist2").cast("double")) <= F.col("eps")).select("query_id", "series_id", "start", "dist2")
+    return found.join(queries.select("query_id", "eps"), "query_id").where(F.sqrt(F.col("dist2").cast("double")) <= F.col("eps")).select("query_id", "series_id", "start", "dist2")
 
 
 def knn_by_doubling(index: DataFrame, series: DataFrame, queries: DataFrame, w: int, width: int, k: int, eps0: float = 20.0) -> DataFrame:

@@ -49,6 +49,7 @@ class IndexParams:
     skip_empty: bool = True
     sketch_tail: bool = False
     hash: str = "single_pass"
+    bin_hash: str = "linear"
 
     def __post_init__(self):
         if min(self.window, self.filter_len, self.step, self.gram, self.signature, self.bands) < 1:
@@ -65,6 +66,8 @@ class IndexParams:
             raise ValueError("normalize: none, center or znorm")
         if self.hash not in ("single_pass", "sampling"):
             raise ValueError("hash: single_pass or sampling")
+        if self.bin_hash not in ("linear", "polynomial", "xxhash64"):
+            raise ValueError("bin_hash: linear, polynomial or xxhash64")
         if self.p <= self.z + self.a * self.n_grams + self.f:
             raise ValueError("p must exceed z + a * grams + f, else the closed form of the fold does not hold")
 
@@ -90,6 +93,11 @@ class IndexParams:
         draws = np.random.Generator(np.random.Philox(self.seed)).standard_normal(self.filter_len)
         return tuple(int(x) for x in np.rint(draws * 1024))
 
+    @cached_property
+    def powers(self) -> tuple[int, ...]:
+        """What one gram adds to its bin by its place there, under the polynomial bin hash."""
+        return tuple(pow(self.a, i + 1, self.z) for i in range(self.bin_positions(self.signature - 1)))
+
     def bin_positions(self, b: int) -> int:
         return (1 << self.gram) - b * self.bin_width if b == self.signature - 1 else self.bin_width
 
@@ -113,4 +121,6 @@ LETTER_PARAMS = IndexParams(filter_len=50, step=3)
 WINDOW_STUDY = tuple(IndexParams(window=w, filter_len=40, step=2) for w in (125, 250, 500))
 SMALL = IndexParams(window=64, filter_len=16, step=2, gram=8, signature=32, bands=16)
 TINY = IndexParams(window=16, filter_len=4, step=2, gram=3, signature=4, bands=2, prime=7)
+#: Wide bands over order-sensitive bins of centred windows: buckets that single out a few per cent of all places.
+SELECTIVE = IndexParams(window=64, filter_len=16, step=2, gram=8, signature=32, bands=2, prime=100003, normalize="center", bin_hash="polynomial")
 SHORT = IndexParams(window=16, filter_len=8, step=1, gram=4, signature=8, bands=4, prime=101)

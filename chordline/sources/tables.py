@@ -3,8 +3,12 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+#: Points of a generated walk that are summed together.
+BLOCK = 1 << 16
+
 
 def read_table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -30,11 +34,16 @@ def filter_long_series(series: DataFrame, query_len: int) -> DataFrame:
 
 
 def generate_walk(spark: SparkSession, n: int, length: int, seed: int = 42) -> DataFrame:
-    """n random walks with hash-drawn normal steps (scaled to integers): the same on any cluster."""
+    """n random walks, running sums of hash-drawn normal steps (scaled to integers): the same on any cluster."""
     u = lambda k: (F.pmod(F.xxhash64("id", "pos", F.lit(seed), F.lit(k)), F.lit(1 << 40)).cast("double") + 0.5) / F.lit(float(1 << 40))
     step = F.round(F.sqrt(-2 * F.ln(u(1))) * F.cos(2 * F.lit(3.141592653589793) * u(2)) * 1000).cast("long")
-    points = spark.range(n).select("id", F.explode(F.sequence(F.lit(0), F.lit(length - 1))).alias("pos")).withColumn("x", step)
-    return points.select(F.col("id").cast("string").alias("series_id"), F.col("pos").cast("long"), "x")
+    # walks are cut into blocks, summed on their own, and moved by the blocks before: no task holds a whole walk
+    block = F.floor(F.col("pos") / BLOCK)
+    points = spark.range(n).select("id", F.explode(F.sequence(F.lit(0), F.lit(length - 1))).alias("pos")).withColumn("step", step).withColumn("block", block)
+    inside = points.withColumn("sum", F.sum("step").over(W.partitionBy("id", "block").orderBy("pos")))
+    totals = points.groupBy("id", "block").agg(F.sum("step").alias("t"))
+    before = totals.select("id", "block", F.coalesce(F.sum("t").over(W.partitionBy("id").orderBy("block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("moved"))
+    return inside.join(before, ["id", "block"]).select(F.col("id").cast("string").alias("series_id"), F.col("pos").cast("long").alias("pos"), (F.col("sum") + F.col("moved")).alias("x"))
 
 
 def replicate(df: DataFrame, times: int, jitter: int = 0) -> DataFrame:

@@ -12,6 +12,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions import kernel as K
 from ..params import IndexParams
+from ..session import shared_folder
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -126,12 +127,17 @@ def append_to(path: str, p: IndexParams):
 
 
 def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """All rows of a finite stream, from a table in memory (for tests and small reports)."""
-    spark, name = stream.sparkSession, f"chordline_{uuid.uuid4().hex}"
-    base = spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{base}/{name}").trigger(availableNow=True).start()
+    """All rows of a finite stream, written to the shared folder batch by batch and read back; a batch done twice replaces itself."""
+    spark = stream.sparkSession
+    path = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+
+    def write(batch: DataFrame, epoch: int) -> None:
+        where = f"{path}/out" if mode == "complete" else f"{path}/out/epoch={epoch}"
+        batch.write.mode("overwrite").parquet(where)
+
+    q = stream.writeStream.foreachBatch(write).outputMode(mode).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(stream.schema).option("recursiveFileLookup", "true").parquet(f"{path}/out")
 
 
 def late_rows(query) -> int:

@@ -33,7 +33,7 @@ def _rows(df: pd.DataFrame) -> list[str]:
     return sorted("|".join(map(text, r)) for r in df.itertuples(index=False))
 
 
-@pytest.mark.parametrize("name", ["walk_by_supplier", "walk_blocks", "band_keys_arrow", "sps_sparse", "global_choice", "knn_approx", "bounded_scan", "range_query", "recall", "asof_grid", "stream_session"])
+@pytest.mark.parametrize("name", ["walk_by_supplier", "walk_blocks", "band_keys_arrow", "signature_sparse", "global_choice", "knn_approx", "bounded_scan", "range_query", "recall", "asof_grid", "stream_session"])
 def test_query_equals_its_sql(spark, sf, name):
     con = duckdb.connect()
     for t in TABLES:
@@ -119,10 +119,14 @@ def test_written_index_round_trip(spark, walks, tmp_path):
     assert sorted(map(tuple, again.search(walks, queries, 5).collect())) == sorted(map(tuple, a.collect()))
     assert again.choose(walks, queries) in ("index", "scan")
     before = again.local.count()
-    again.append(walks.withColumn("series_id", F.concat(F.lit("x"), "series_id")))
-    assert again.local.count() == 2 * before
-    again.compact()
+    more = walks.withColumn("series_id", F.concat(F.lit("x"), "series_id"))
+    again.append(more)
     assert again.local.count() == 2 * before
+    whole = H.build_index(walks.unionByName(more), SMALL, f"file://{tmp_path}/whole", 4)
+    parts = lambda g: sorted((r["table_id"], r["bucket"], list(r["parts"])) for r in g.collect())
+    assert parts(again.glob) == parts(whole.glob)
+    again.compact().vacuum()
+    assert again.local.count() == 2 * before and H.load_index(spark, again.path).local_dirs == again.local_dirs
     assert H.pick_index([again], 200).params.window == 64
     with pytest.raises(ValueError):
         H.pick_index([again], 100)
@@ -166,6 +170,65 @@ def test_streamed_chunks_equal_batch_chunks(spark, sf):
     assert C.run_to_table(C.dedup(C.with_event_time(C.read_events(spark, sf), "1 day"))).count() == 1000
 
 
-def test_replicated_and_generated_walks(spark):
+def test_several_windows_in_one_pass(spark, walks, tmp_path):
+    small = IndexParams(window=32, filter_len=8, step=2, gram=8, signature=32, bands=16)
+    handles = H.build_multi(walks, [SMALL, small], f"file://{tmp_path}/many", 4)
+    for h in handles:
+        assert sorted(map(tuple, h.local.select("series_id", "chunk_no", "table_id", "bucket").collect())) == sorted(map(tuple, I.build_local(walks, h.params, 4).select("series_id", "chunk_no", "table_id", "bucket").collect()))
+    assert H.pick_index(handles, 100).params.window == 32 and H.pick_index(handles, 200).params.window == 64
+
+
+@pytest.mark.parametrize("name", ["polynomial", "xxhash64"])
+def test_bin_hashes_agree_in_both_forms(spark, walks, name):
+    p = IndexParams(window=64, filter_len=16, step=2, gram=8, signature=32, bands=4, normalize="center", bin_hash=name)
+    a = I.keys_by_expressions(I.chunk_disjoint(walks, 64), p, "series_id", "chunk_no")
+    b = I.build_local(walks, p, 4).select(*a.columns)
+    assert a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty() and not a.isEmpty()
+
+
+def test_top_k_of_tasks_and_abandoning_change_nothing(spark, walks):
+    queries = Q.pick_queries(walks, 3, 160, 200)
+    cand = walks.where("n >= 160").crossJoin(queries.select("query_id")).select("query_id", "series_id", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 160)).alias("start"))
+    want = sorted(map(tuple, Q.exact_knn(walks, queries, 7).collect()))
+    for abandon in (False, True):
+        assert sorted(map(tuple, Q.top_k(Q.verify(cand, walks, queries, 7, abandon), 7).collect())) == want
+    assert sorted(map(tuple, Q.exact_knn(walks, queries, 7, "prefix").collect())) == want
+    assert sorted(map(tuple, Q.bounded_scan(walks, queries, 7).collect())) == want
+
+
+def test_search_by_names_that_are_no_numbers(spark, walks):
+    named = walks.withColumn("series_id", F.concat(F.lit("a/"), "series_id"))
+    queries = Q.pick_queries(named, 3, 160)
+    assert Q.exact_knn(named, queries, 2).where("rank = 1 and dist = 0").count() == 3
+    assert Q.knn(named, I.build_local(named, SMALL, 4), queries, SMALL, 2).where("rank = 1 and dist = 0").count() == 3
+
+
+def test_pruned_parts_lose_no_candidate(spark, walks):
+    queries = Q.pick_queries(walks, 4, 160, 200)
+    local, keys = I.build_local(walks, SMALL, 8), Q.hash_queries(queries, SMALL)
+    lengths = queries.select("query_id", F.size("q").alias("q_len"))
+    parts = Q.prune_parts(keys, I.build_global(local), 6, SMALL.window)
+    a = Q.probe_local(local, keys, lengths, SMALL, 6)
+    b = Q.probe_local(local, keys, lengths, SMALL, 6, parts=parts)
+    assert sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect())) and parts.count() <= 32
+
+
+def test_search_from_sql(spark, walks, tmp_path):
+    h = H.build_index(walks, SMALL, f"file://{tmp_path}/sql", 4)
+    sql_surface.register_search(spark, h, walks)
+    q = Q.pick_queries(walks, 1, 160, 200).first()["q"]
+    got = spark.sql(f"SELECT rank, series_id, start, round(dist, 6) FROM knn_subsequences(array({', '.join(f'{x}L' for x in q)}), 5)").collect()
+    want = h.search(walks, spark.createDataFrame([("q", q)], "query_id string, q array<long>"), 5).orderBy("rank").collect()
+    assert sorted((r[0], round(r[3], 4)) for r in got) == [(r["rank"], round(r["dist"], 4)) for r in want]
+    assert len(spark.sql(f"SELECT grams(sketch(array({', '.join(f'{x}L' for x in q[:64])})))").first()[0]) == SMALL.n_grams
+
+
+def test_replicated_and_generated_walks(spark, monkeypatch):
     g = tables.generate_walk(spark, 3, 10)
+    steps = {(r["series_id"], r["pos"]): r["x"] for r in g.collect()}
+    monkeypatch.setattr(tables, "BLOCK", 3)
+    assert {(r["series_id"], r["pos"]): r["x"] for r in tables.generate_walk(spark, 3, 10).collect()} == steps
+    long = [r["x"] for r in tables.generate_walk(spark, 1, 2000).orderBy("pos").collect()]
+    moves = [b - a for a, b in zip(long, long[1:], strict=False)]
+    assert 800 < (sum(x * x for x in moves) / len(moves)) ** 0.5 < 1200
     assert g.count() == 30 and tables.replicate(g, 2, 5).select("series_id").distinct().count() == 6
