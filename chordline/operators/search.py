@@ -82,11 +82,12 @@ def probe_local(local: DataFrame, keys: DataFrame, lengths: DataFrame, p: IndexP
     if strategy == "auto":
         strategy = "broadcast" if keys.limit(BROADCAST_KEYS + 1).count() <= BROADCAST_KEYS else "merge"
     grouped = F.broadcast(grouped) if strategy == "broadcast" else grouped.hint(strategy)
+    # no more queries than keys
+    lengths = F.broadcast(lengths) if strategy == "broadcast" else lengths
     hit = local.join(grouped, on).select("query_id", "series_id", "table_id", "chunk_no", F.explode("offsets").alias("offset"))
     hit = hit.withColumn("start", (F.col("chunk_no") * (stride or p.window) - F.col("offset")).cast("long")).where("start >= 0")
     # a (table, chunk) pair meets one start through one offset only, so distinct pairs are counted by rows
     once = hit.groupBy("query_id", "series_id", "start").agg(F.count("*").alias("hits"))
-    # a batch of queries is small, which the adaptive planner sees; no size is promised here
     return once.where(F.col("hits") >= min_hits).join(lengths, "query_id")
 
 
@@ -147,16 +148,20 @@ def _heap_rows(heaps: dict[str, list]) -> pa.RecordBatch:
     )
 
 
-def verify(candidates: DataFrame, series: DataFrame, queries: DataFrame, k: int | None = None, abandon: bool = False) -> DataFrame:
+def verify(candidates: DataFrame, series: DataFrame, queries: DataFrame, k: int | None = None, abandon: bool = False, few: bool = False) -> DataFrame:
     """Squared distances of candidates: query_id, series_id, start, dist2.
 
     Starts travel together by stretches of STRETCH, with the values that they
     cover alone. With k no task gives more than k rows of a query, whatever k
-    is; with abandon a task also stops a sum at its k-th best so far.
+    is; with abandon a task also stops a sum at its k-th best so far. Starts
+    beyond a series' end are passed over. few says that the queries' number is
+    known to be small, so that they are broadcast.
     """
     stretch = F.floor(F.col("start") / STRETCH).alias("stretch")
     wanted = candidates.groupBy("query_id", "series_id", stretch).agg(F.collect_list("start").alias("starts"))
-    met = wanted.join(queries.select("query_id", "q"), "query_id").join(series.select("series_id", F.col("values").alias("all")), "series_id")
+    asked = queries.select("query_id", "q")
+    met = wanted.join(F.broadcast(asked) if few else asked, "query_id").join(series.select("series_id", F.col("values").alias("all")), "series_id")
+    met = met.withColumn("starts", F.filter("starts", lambda s: s + F.size("q") <= F.size("all"))).where(F.size("starts") > 0)
     base = F.array_min("starts")
     cut = F.slice("all", (base + 1).cast("int"), (F.array_max("starts") - base + F.size("q")).cast("int"))
     return met.select("query_id", "series_id", cut.alias("values"), "starts", "q", base.alias("base")).mapInArrow(
@@ -191,8 +196,9 @@ def knn(
     keys = hash_queries(queries, p)
     lengths = queries.select("query_id", F.size("q").alias("q_len"))
     parts = None if glob is None else prune_parts(keys, glob, min_hits, stride or p.window)
-    cand = fitting(probe_local(local, keys, lengths, p, min_hits, parts=parts, stride=stride), series)
-    found = top_k(verify(cand, series, queries, k, abandon), k)
+    few = keys.limit(BROADCAST_KEYS + 1).count() <= BROADCAST_KEYS
+    cand = probe_local(local, keys, lengths, p, min_hits, "broadcast" if few else "merge", parts, stride)
+    found = top_k(verify(cand, series, queries, k, abandon, few), k)
     if on_short == "return":
         return found
     counts = found.groupBy("query_id").count()
