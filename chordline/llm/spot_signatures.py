@@ -128,8 +128,11 @@ def near_groups(docs: DataFrame, percent: int = 80) -> DataFrame:
     return found.select("doc_id", F.col("component_id").alias("near_group"), F.col("n_shingles").alias("n_signatures"))
 
 
-def _in_order(docs: DataFrame) -> DataFrame:
-    """Rows dealt by ranges of doc_id; the first rows of a range also go, as its tail, to the range before it."""
+def _in_order(docs: DataFrame, groups: DataFrame) -> DataFrame:
+    """Rows dealt by ranges of doc_id; the first rows of a range also go, as its tail, to the range before it.
+
+    groups (doc_id, near_group), one row per doc_id, go the same way in front of their documents, so no result is dealt again.
+    """
     rank = F.coalesce(F.col("doc_id"), F.lit(-(2**63)))
     count = docs.count()
     n = min(max(1, count // BLOCK_DOCS), MOST_BLOCKS)
@@ -139,16 +142,19 @@ def _in_order(docs: DataFrame) -> DataFrame:
     block = F.size(F.filter(bounds, lambda m: m <= rank))
     rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), rank.alias("rank"), block.alias("block"))
     # one row per range, at most MOST_BLOCKS
+    own = groups.select("doc_id", F.lit(None).cast("string").alias("text"), rank.alias("rank"), block.alias("block"), F.lit(0).alias("tail"), "near_group")
     heads = sorted((r["block"], r["head"]) for r in rows.groupBy("block").agg(F.min("rank").alias("head")).collect())
     if not heads:
-        return rows.withColumn("tail", F.lit(0))
+        return own
     before = [(heads[i][1], heads[i - 1][0]) for i in range(len(heads))]
     tails = docs.sparkSession.createDataFrame(before, "rank long, before int")
     extra = rows.drop("block").join(F.broadcast(tails), "rank").select("doc_id", "text", "rank", F.col("before").alias("block"), F.lit(1).alias("tail"))
-    return rows.withColumn("tail", F.lit(0)).unionByName(extra).repartition("block").sortWithinPartitions("block", "tail", "rank", "text")
+    texts = rows.withColumn("tail", F.lit(0)).unionByName(extra).withColumn("near_group", F.lit(None).cast("long"))
+    # nulls first: a group before the texts of its documents, which are never null here
+    return texts.unionByName(own).repartition("block").sortWithinPartitions("block", "tail", "rank", F.col("text").asc_nulls_first())
 
 
-_SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+_SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, near_group long"
 
 
 def _edit(batches):
@@ -158,12 +164,22 @@ def _edit(batches):
         values, bounds = fingerprints(pa.array(texts, pa.string()))
         return [values[a:b] for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
 
-    pending = None  # (block, tail, doc_id, text, signatures)
+    pending = None  # (block, tail, doc_id, text, signatures, group)
+    group_of, group = None, None
     for whole in batches:
         for at in range(0, whole.num_rows, 512):
             batch = whole.slice(at, 512)
+            own = []
+            for doc, text, found in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "text", "near_group")), strict=True):
+                if text is None:
+                    group_of, group = doc, found
+                else:
+                    own.append(group if doc is not None and doc == group_of else None)
+            batch = batch.filter(batch.column("text").is_valid())
+            if not batch.num_rows:
+                continue
             texts = batch.column("text").to_pylist()
-            rows = list(zip(batch.column("block").to_pylist(), batch.column("tail").to_pylist(), batch.column("doc_id").to_pylist(), texts, sets(texts), strict=True))
+            rows = list(zip(batch.column("block").to_pylist(), batch.column("tail").to_pylist(), batch.column("doc_id").to_pylist(), texts, sets(texts), own, strict=True))
             if pending is not None:
                 rows.insert(0, pending)
             pending = rows[-1]
@@ -179,6 +195,7 @@ def _edit(batches):
                     pa.array([_hex(m) for m in marks], pa.string()),
                     pa.array([likeness(x[4], m) for (x, _), m in zip(done, marks, strict=True)], pa.float64()),
                     pa.array([likeness(x[4], y[4]) for x, y in done], pa.float64()),
+                    pa.array([x[5] for x, _ in done], pa.int64()),
                 ],
                 names=[c.split()[0] for c in _SCHEMA.split(", ")],
             )
@@ -187,8 +204,6 @@ def _edit(batches):
 def fingerprint_edits(docs: DataFrame) -> DataFrame:
     """docs (doc_id, text) -> fingerprints of each text and of its edited text, their likenesses, and near_group (null without doc_id)."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    ordered = _in_order(docs)
-    edited = ordered.select("block", "tail", "doc_id", "text").mapInArrow(_edit, _SCHEMA)
     # rows of one doc_id with several texts take the smallest group of them
     groups = near_groups(docs).where("doc_id is not null").groupBy("doc_id").agg(F.min("near_group").alias("near_group"))
-    return edited.join(groups, "doc_id", "left")
+    return _in_order(docs, groups).select("block", "tail", "doc_id", "text", "near_group").mapInArrow(_edit, _SCHEMA)
