@@ -17,6 +17,7 @@ from ..operators import search as Q
 from ..params import LETTER_PARAMS, SMALL, WALK_PARAMS, WINDOW_STUDY, IndexParams
 from ..sources import series as S
 from ..sources import tables as T
+from ..session import shared_folder
 from . import handle as H
 
 
@@ -49,8 +50,9 @@ def _accuracy(series: DataFrame, p: IndexParams, n: int, length: int, k: int, mi
     return {"query_len": length, "k": k, "seconds_index": t_index / n, "seconds_scan": t_scan / n, "error_ratio": e, "recall": r, "candidate_share": cand / n / positions}
 
 
-def build_cost(spark: SparkSession, sf_dir: str, name: str = "walk_short", base: str = "/tmp/checkpoints/workloads") -> list[dict]:
+def build_cost(spark: SparkSession, sf_dir: str, name: str = "walk_short", base: str | None = None) -> list[dict]:
     """Build time and size: single-pass, sampling and mean-keyed index."""
+    base = base or f"{shared_folder(spark)}/workloads"
     series = dataset(spark, sf_dir, name).persist()
     data_bytes = 8 * (series.agg(F.sum("n")).first()[0] or 0)
     out = []
