@@ -38,7 +38,7 @@ class IndexHandle:
     @property
     def local(self) -> DataFrame:
         # one read of all folders: each holds part_id=N directories, so filters on part_id prune them
-        read = [self.spark.read.parquet(f"{self.path}/{d}") for d in self.local_dirs]
+        read = [self.spark.read.schema(LOCAL).parquet(f"{self.path}/{d}") for d in self.local_dirs]
         out = read[0]
         for df in read[1:]:
             out = out.unionByName(df)
@@ -108,6 +108,8 @@ class IndexHandle:
         return "scan" if hits / max(1, queries.count()) > SCAN_SHARE * positions else "index"
 
 
+#: Entries as written; declared, since a tier without entries has no file to infer it from.
+LOCAL = "series_id string, slot int, chunk_no int, table_id int, bucket long, part_id int"
 MANIFEST = "version int, params string, n_parts int, local_dirs array<string>, global_dir string, dropped array<int>"
 
 
