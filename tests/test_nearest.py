@@ -66,3 +66,20 @@ def test_blocks_and_ways_to_distances_change_nothing(monkeypatch):
     for name, value in (("DENSE", 10**9), ("CELLS", 1), ("HITS", 5)):
         monkeypatch.setattr(N, name, value)
         assert answers() == want
+
+
+@pytest.mark.parametrize("name", ["knn_cws"])
+def test_hits_are_not_shuffled(spark, sf, name):
+    text = plan(registry.queries()[name](spark, sf))
+    # the exchange of the answers, k of each query and task, is the only one
+    assert text.count("Exchange") == 1 and "Join" not in text
+
+
+def test_sampling_signatures_of_a_block_equal_those_of_each_window():
+    p = replace(SMALL, hash="sampling")
+    codes = K.gram_codes((np.random.default_rng(1).random((2100, p.n_bits)) < 0.7).astype(np.uint8), p)
+    got = K.sampling_signature(codes, p)
+    for i in (0, 1, 2047, 2048, 2099):
+        pairs = K.weighted_sampling(*np.unique(codes[i], return_counts=True), p.signature, p.seed)
+        key = K._mix(pairs[:, 0].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + pairs[:, 1].astype(np.uint64))
+        assert (got[i] == (key % np.uint64(p.z)).astype(np.int64)).all()
