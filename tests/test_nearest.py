@@ -68,7 +68,7 @@ def test_blocks_and_ways_to_distances_change_nothing(monkeypatch):
         assert answers() == want
 
 
-@pytest.mark.parametrize("name", ["knn_cws"])
+@pytest.mark.parametrize("name", ["knn_cws", "knn_enumerated"])
 def test_hits_are_not_shuffled(spark, sf, name):
     text = plan(registry.queries()[name](spark, sf))
     # the exchange of the answers, k of each query and task, is the only one
