@@ -68,7 +68,7 @@ def test_blocks_and_ways_to_distances_change_nothing(monkeypatch):
         assert answers() == want
 
 
-@pytest.mark.parametrize("name", ["knn_cws", "knn_enumerated"])
+@pytest.mark.parametrize("name", ["knn_cws", "knn_enumerated", "knn_exclusion"])
 def test_hits_are_not_shuffled(spark, sf, name):
     text = plan(registry.queries()[name](spark, sf))
     # the exchange of the answers, k of each query and task, is the only one
@@ -83,3 +83,11 @@ def test_sampling_signatures_of_a_block_equal_those_of_each_window():
         pairs = K.weighted_sampling(*np.unique(codes[i], return_counts=True), p.signature, p.seed)
         key = K._mix(pairs[:, 0].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + pairs[:, 1].astype(np.uint64))
         assert (got[i] == (key % np.uint64(p.z)).astype(np.int64)).all()
+
+
+def test_exclusion_equals_the_join(spark, walks):
+    queries = Q.pick_queries(walks, 5, 160, 200)
+    local, keys = I.build_local(walks, SELECTIVE, 4), Q.hash_queries(queries, SELECTIVE)
+    lengths = queries.selectExpr("query_id", "size(q) AS q_len")
+    found = Q.verify(Q.fitting(Q.probe_local(local, keys, lengths, SELECTIVE), walks), walks, queries)
+    assert rows(N.search(walks, queries, SELECTIVE, 20, zone=80)) == rows(Q.knn_exclusion(found, 20, 80))
