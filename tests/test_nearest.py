@@ -91,3 +91,28 @@ def test_exclusion_equals_the_join(spark, walks):
     lengths = queries.selectExpr("query_id", "size(q) AS q_len")
     found = Q.verify(Q.fitting(Q.probe_local(local, keys, lengths, SELECTIVE), walks), walks, queries)
     assert rows(N.search(walks, queries, SELECTIVE, 20, zone=80)) == rows(Q.knn_exclusion(found, 20, 80))
+
+
+def test_exact_scan_of_large_values(spark):
+    # squares beyond what doubles hold; distances differ in their last digits only
+    big = 40_000_001
+    df = spark.createDataFrame([(str(i), 70, [big + (i * j) % 3 for j in range(70)]) for i in range(40)], "series_id string, n long, values array<long>")
+    q = spark.createDataFrame([("a", [big] * 64), ("b", [1 - big] * 64)], "query_id string, q array<long>")
+    assert rows(Q.exact_knn(df, q, 25)) == rows(Q.bounded_scan(df, q, 25))
+
+
+def test_a_scan_takes_many_queries_at_once(monkeypatch):
+    import pyarrow as pa
+
+    made = []
+    bounds = N._bounds
+    monkeypatch.setattr(N, "_bounds", lambda *a: made.append(1) or bounds(*a))
+    vectors = np.arange(64 * 500).reshape(500, 64) * 7919 % 1009
+
+    class Held:
+        value = [(str(i), vectors[i].tolist()) for i in range(0, 500, 5)]
+
+    batch = pa.RecordBatch.from_arrays([pa.array(map(str, range(500))), pa.array(vectors.tolist(), pa.list_(pa.int64()))], names=["series_id", "values"])
+    out = list(N.scan_rows(Held, 1)([batch]))[0].to_pydict()
+    # each is its own nearest; one product for all 100 queries
+    assert out["query_id"] == out["series_id"] and out["dist2"] == [0] * 100 and len(made) == 1
