@@ -29,18 +29,6 @@ def plan(df):
     return df._jdf.queryExecution().executedPlan().toString()
 
 
-def test_segments_meet_candidates_once(spark, sf, walks):
-    queries = Q.pick_queries(walks, 5, 160, 200)
-    local, keys = I.build_local(walks, SELECTIVE, 4), Q.hash_queries(queries, SELECTIVE)
-    lengths = queries.selectExpr("query_id", "size(q) AS q_len")
-    store = I.organise(walks, 4, 64)
-    cand = Q.fitting(Q.probe_local(local, keys, lengths, SELECTIVE), walks)
-    assert rows(N.search_segments(walks, store, queries, SELECTIVE, 10, 64)) == rows(Q.top_k(Q.verify_segments(cand, store, queries, 64), 10))
-    # a candidate is never repeated for each of its pieces
-    text = plan(registry.queries()["knn_segments"](spark, sf))
-    assert "Generate explode(sequence" not in text and "array_contains" in text
-
-
 @pytest.mark.parametrize("p, hits, every", [(SELECTIVE, 1, False), (SMALL, 3, False), (SELECTIVE, 1, True), (replace(SMALL, hash="sampling"), 4, False)])
 def test_same_answers_as_by_joins(spark, walks, p, hits, every):
     queries = Q.pick_queries(walks, 6, 160, 200)
@@ -75,16 +63,6 @@ def test_hits_are_not_shuffled(spark, sf, name):
     assert text.count("Exchange") == 1 and "Join" not in text
 
 
-def test_sampling_signatures_of_a_block_equal_those_of_each_window():
-    p = replace(SMALL, hash="sampling")
-    codes = K.gram_codes((np.random.default_rng(1).random((2100, p.n_bits)) < 0.7).astype(np.uint8), p)
-    got = K.sampling_signature(codes, p)
-    for i in (0, 1, 2047, 2048, 2099):
-        pairs = K.weighted_sampling(*np.unique(codes[i], return_counts=True), p.signature, p.seed)
-        key = K._mix(pairs[:, 0].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + pairs[:, 1].astype(np.uint64))
-        assert (got[i] == (key % np.uint64(p.z)).astype(np.int64)).all()
-
-
 def test_exclusion_equals_the_join(spark, walks):
     queries = Q.pick_queries(walks, 5, 160, 200)
     local, keys = I.build_local(walks, SELECTIVE, 4), Q.hash_queries(queries, SELECTIVE)
@@ -93,6 +71,18 @@ def test_exclusion_equals_the_join(spark, walks):
     assert rows(N.search(walks, queries, SELECTIVE, 20, zone=80)) == rows(Q.knn_exclusion(found, 20, 80))
 
 
+def test_segments_meet_candidates_once(spark, sf, walks):
+    queries = Q.pick_queries(walks, 5, 160, 200)
+    local, keys = I.build_local(walks, SELECTIVE, 4), Q.hash_queries(queries, SELECTIVE)
+    lengths = queries.selectExpr("query_id", "size(q) AS q_len")
+    store = I.organise(walks, 4, 64)
+    cand = Q.fitting(Q.probe_local(local, keys, lengths, SELECTIVE), walks)
+    assert rows(N.search_segments(walks, store, queries, SELECTIVE, 10, 64)) == rows(Q.top_k(Q.verify_segments(cand, store, queries, 64), 10))
+    # a candidate is never repeated for each of its pieces
+    text = plan(registry.queries()["knn_segments"](spark, sf))
+    assert "Generate explode(sequence" not in text and "array_contains" in text
+
+
 def test_exact_scan_of_large_values(spark):
     # squares beyond what doubles hold; distances differ in their last digits only
     big = 40_000_001
@@ -116,3 +106,21 @@ def test_a_scan_takes_many_queries_at_once(monkeypatch):
     out = list(N.scan_rows(Held, 1)([batch]))[0].to_pydict()
     # each is its own nearest; one product for all 100 queries
     assert out["query_id"] == out["series_id"] and out["dist2"] == [0] * 100 and len(made) == 1
+
+
+def test_sampling_signatures_of_a_block_equal_those_of_each_window():
+    p = replace(SMALL, hash="sampling")
+    codes = K.gram_codes((np.random.default_rng(1).random((2100, p.n_bits)) < 0.7).astype(np.uint8), p)
+    got = K.sampling_signature(codes, p)
+    for i in (0, 1, 2047, 2048, 2099):
+        pairs = K.weighted_sampling(*np.unique(codes[i], return_counts=True), p.signature, p.seed)
+        key = K._mix(pairs[:, 0].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + pairs[:, 1].astype(np.uint64))
+        assert (got[i] == (key % np.uint64(p.z)).astype(np.int64)).all()
+
+
+def test_entries_are_counted_where_they_are_made(spark, sf, walks):
+    p = replace(SMALL, hash="sampling")
+    want = I.build_local(walks, p, 4, enumerate_all=True).groupBy("table_id").count()
+    assert rows(I.count_entries(walks, p, True)) == rows(want)
+    # as before: one row left Python for every window and table
+    assert "bucket" not in plan(registry.queries()["multi_pass_entries"](spark, sf))
