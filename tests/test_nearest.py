@@ -56,6 +56,25 @@ def test_blocks_and_ways_to_distances_change_nothing(monkeypatch):
         assert answers() == want
 
 
+def test_cuts_far_into_a_long_series(spark):
+    # as before: an int overflow where a start times 7919 passes 2 ** 31
+    series = spark.range(1).selectExpr("'a' AS series_id", "600000L AS n", "sequence(1L, 600000L) AS values")
+    cuts = Q.pick_queries(series, 10, 160, 200).collect()
+    far = [r for r in cuts if r["start"] > 300_000]
+    assert far and all(r["q"][i] == r["start"] + i + 1 + ((r["start"] + i) * 7919 % 101 - 50) * 200 for r in far for i in (0, 159))
+
+
+def test_pieces_are_searched_like_whole_series(spark, sf):
+    readings = S.walk_by_event(spark, sf)
+    whole, pieces = S.gather(readings).persist(), S.cut_pieces(readings, 128, 159).persist()
+    assert pieces.selectExpr("max(n)").first()[0] <= 128 + 159
+    queries = Q.pick_queries(whole, 8, 160, 200)
+    assert rows(queries) == rows(Q.pick_queries(pieces, 8, 160, 200))
+    assert rows(N.search(pieces, queries, SELECTIVE, 10)) == rows(Q.knn(whole, I.build_local(whole, SELECTIVE, 4), queries, SELECTIVE, 10))
+    assert rows(Q.exact_knn(pieces, queries, 10)) == rows(Q.bounded_scan(whole, queries, 10))
+    whole.unpersist(), pieces.unpersist()
+
+
 @pytest.mark.parametrize("name", ["knn_cws", "knn_enumerated", "knn_exclusion"])
 def test_hits_are_not_shuffled(spark, sf, name):
     text = plan(registry.queries()[name](spark, sf))
