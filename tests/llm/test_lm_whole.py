@@ -40,3 +40,13 @@ def test_every_window_of_the_training_texts_is_learnt_from(spark):
     # 1,200 words of one subword and an end in each text
     assert lm_score.learn(df, path("byte_bpe_50k.tiktoken"), model, 300 * 1201) == 300 * -(-1201 // lm_score.STRIDE) > 8192
     assert not lm_score.np.array_equal(before, model.net.flat())
+
+
+def test_every_training_text_trains_the_model(spark, monkeypatch):
+    # as before: one text in eight once a corpus gives enough steps, here a few
+    monkeypatch.setattr(lm_score, "STEPS", 1)
+    monkeypatch.setattr(lm_score, "BATCH", 1)
+    learn, met = lm_score.learn, []
+    monkeypatch.setattr(lm_score, "learn", lambda *a: met.append(learn(*a)))
+    got = scores(spark, ["one two three " * (20 + i) for i in range(64)])
+    assert met == [sum(-(-r["n_tokens"] // lm_score.STRIDE) for r in got.values() if not r["held_out"])]
